@@ -29,7 +29,10 @@ class Vocabulary:
     parts: list[tuple[int, int]] = field(init=False)
     merged: dict[tuple[int, int], int] = field(init=False)
     usable: list[bool] = field(init=False)
-    endings: dict[bytes, int] = field(init=False)
+    heads: dict[bytes, int] = field(init=False)
+    names: list[bytes] = field(init=False)
+    ends: list[tuple[tuple[int, int], ...] | None] = field(init=False)
+    moves: dict[int, int] = field(init=False)
     reach: int = field(init=False)
     borders: dict[int, bool] = field(init=False)
 
@@ -49,21 +52,34 @@ class Vocabulary:
             if split and split[0] != rank:
                 self.merged[split] = rank
         self.reach, self.borders = max(map(len, self.text)), {}
-        self.endings = dict.fromkeys((piece[i:] for piece in self.text for i in range(len(piece))), -1)
-        self.endings |= {piece: rank for piece, rank in self.ranks.items() if self.usable[rank]}
+        self.names = sorted({piece[:i] for piece in self.text for i in range(len(piece) + 1)})
+        self.heads = {piece: i for i, piece in enumerate(self.names)}
+        self.ends, self.moves = [None] * len(self.names), {}
+
+    def _move(self, state: int, byte: int) -> int:
+        """The automaton's next state: the longest end of what was read that begins some token. Made when first needed."""
+        read = self.names[state] + bytes([byte])
+        while read not in self.heads:
+            read = read[1:]
+        to = self.moves[state << 8 | byte] = self.heads[read]
+        if self.ends[to] is None:
+            tails = ((self.ranks.get(read[i:]), len(read) - i) for i in range(len(read)))
+            self.ends[to] = tuple((rank, size) for rank, size in tails if rank is not None and self.usable[rank])
+        return to
 
     def extend(self, data: bytes, last: list[int], offset: int = 0) -> None:
-        """Appends to ``last`` until it covers ``data``, whose first byte is at position ``offset`` of the whole."""
-        ending, borders = self.endings.get, self.borders
-        for end in range(len(last) - offset + 1, len(data) + 1):
-            starts, tokens, start = [], [], end - 1
-            while start >= 0 and (token := ending(data[start:end])) is not None:
-                if token >= 0:
-                    starts.append(start)
-                    tokens.append(token)
-                start -= 1
-            while tokens:
-                token, start = tokens.pop(), starts.pop() + offset
+        """Appends to ``last`` until it covers ``data``, whose first byte is at position ``offset`` of the whole.
+
+        The automaton names the tokens that end at each position, longest first.
+        """
+        moves, ends, borders, state, done = self.moves.get, self.ends, self.borders, 0, len(last) - offset
+        for i, byte in enumerate(data):
+            at = moves(state << 8 | byte)
+            state = self._move(state, byte) if at is None else at
+            if i < done:
+                continue
+            for token, size in ends[state]:
+                start = offset + i + 1 - size
                 if not start:
                     break
                 border = last[start - 1] << 32 | token
