@@ -6,6 +6,7 @@ from collections.abc import Iterable
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -198,7 +199,7 @@ def cross_profile(plausibility: DataFrame, heterogeneity: DataFrame, width: floa
 
 
 @F.pandas_udf("double")
-def entropy_agg(v):
+def entropy_agg(v: pd.Series) -> float:
     """Entropy of one group's values as a grouped aggregate, for groups that fit into memory."""
     n = v.dropna().value_counts().to_numpy(dtype=float)
     p = n / n.sum() if n.size else n
