@@ -7,15 +7,17 @@ with a third of all edges never lands in a single task. Rounds grow with the log
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from dupforge.llm.scratch import stored
 
 
-def _fingerprint(edges: DataFrame) -> tuple:
-    row = edges.agg(F.count("*").alias("n"), F.expr("bit_xor(xxhash64(a, b))").alias("x")).first()
-    return row["n"], row["x"]
+def _written(edges: DataFrame) -> tuple[DataFrame, tuple]:
+    """The stored edges and their number and digest, taken while they are written."""
+    seen = Observation()
+    out = stored(edges.observe(seen, F.count(F.lit(1)).alias("n"), F.expr("bit_xor(xxhash64(a, b))").alias("x")), "edges")
+    return out, (seen.get["n"], seen.get["x"])
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -24,8 +26,7 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     Self loops and repeated edges are ignored, null ends dropped; an empty table gives an empty result.
     """
     e = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct()
-    e = stored(e, "edges")
-    seen = _fingerprint(e)
+    e, seen = _written(e)
     for _ in range(max_rounds):
         if seen[0] == 0:
             break
@@ -34,9 +35,8 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         hooked = large.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        nxt = stored(hooked.union(least.select("a", F.col("m").alias("b"))).distinct(), "edges")
-        now = _fingerprint(nxt)
-        e, same, seen = nxt, now == seen, now
+        e, now = _written(hooked.union(least.select("a", F.col("m").alias("b"))).distinct())
+        same, seen = now == seen, now
         if same:
             break
     else:

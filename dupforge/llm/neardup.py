@@ -9,8 +9,10 @@ of 4 MinHash values, and 128 one-bit MinHash values. From there on only these na
 3. a proposed pair is tested on batches of 32 signature bits; it is dropped as soon as the posterior probability
    that its similarity reaches the threshold falls below ``miss``;
 4. survivors are verified exactly on the full shingle sets of the texts;
-5. buckets whose members are still in different components propose again, first to a pseudo-random member, then
-   all pairs across components, so that no link that would join two components is lost.
+5. buckets whose members are still in different components go on until no link that would join two components can be
+   missing: small ones propose all pairs across components (a bounded number per member); large ones form families
+   that are cut into blocks, and each pair of blocks is verified exactly inside one task, which returns only links that
+   join components. A family of any size thus makes no more rows than its members times its blocks.
 """
 
 from __future__ import annotations
@@ -37,7 +39,8 @@ class NearDupSpec:
     """shingle: words per shingle. threshold: Jaccard similarity as an exact fraction. rows x bands: MinHash values.
 
     A pair at exactly the threshold 0.8 misses all 32 bands of 4 with probability 5e-8. miss: posterior
-    probability of reaching the threshold under which a pair is pruned.
+    probability of reaching the threshold under which a pair is pruned. small_bucket: members up to which an open bucket
+    proposes pairs. block: documents of a family that meet another block in one task.
     """
 
     shingle: int = 5
@@ -46,6 +49,8 @@ class NearDupSpec:
     bands: int = 32
     miss: float = 1e-7
     batch_bits: int = 32
+    small_bucket: int = 8
+    block: int = 256
 
 
 class WordHashes(dict):
@@ -189,6 +194,60 @@ def _exact(pairs: DataFrame, texts: DataFrame, spec: NearDupSpec) -> DataFrame:
     return both.mapInArrow(run, "a bigint, b bigint")
 
 
+def _block_links(rows: DataFrame, spec: NearDupSpec) -> DataFrame:
+    """(family, doc_id, root, text) -> links (a, b) that join roots, by exact comparison of all pairs across roots."""
+    k, num, den = spec.shingle, spec.threshold.numerator, spec.threshold.denominator
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = WordHashes()
+        for batch in batches:
+            h = [shingle_hashes(words_of(t.as_py()), k, known).view(np.int64) for t in batch.column(3)]
+            ends = np.r_[0, np.cumsum([len(x) for x in h])].astype(np.int32)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int64), *h])))], ["family", "doc_id", "root", "h"])
+
+    def compare(group: pa.Table) -> pa.Table:
+        ids, roots = group.column("doc_id").to_pylist(), group.column("root").to_pylist()
+        h = group.column("h").combine_chunks()
+        return _joining(ids, roots, h.flatten().to_numpy(), h.value_lengths().to_numpy(), num, den)
+
+    hashed = rows.select("family", "doc_id", "root", "text").mapInArrow(sets, "family bigint, doc_id bigint, root bigint, h array<bigint>")
+    blocks = rows.groupBy("family").agg(F.ceil(F.count("*") / spec.block).cast("int").alias("blocks"))
+    own = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
+    placed = hashed.join(blocks, "family").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = placed.select("family", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "root", "h")
+    return dealt.groupBy("family", "i", "j").applyInArrow(compare, "a bigint, b bigint")
+
+
+def _joining(ids: list, roots: list, flat: np.ndarray, size: np.ndarray, num: int, den: int) -> pa.Table:
+    """Links between documents of different roots, as few as join them."""
+    n, doc = len(ids), np.repeat(np.arange(len(ids)), size)
+    _, column, count = np.unique(flat, return_inverse=True, return_counts=True)
+    shared = count[column] > 1
+    doc, column = doc[shared], np.unique(column[shared], return_inverse=True)[1]
+    order = np.argsort(column, kind="stable")
+    doc, column, both = doc[order], column[order], np.zeros((n, n), np.int64)
+    for start in range(0, int(column.max(initial=-1)) + 1, 4096):
+        lo, hi = np.searchsorted(column, [start, start + 4096])
+        part = np.zeros((n, 4096), np.float32)
+        part[doc[lo:hi], column[lo:hi] - start] = 1
+        both += np.rint(part @ part.T).astype(np.int64)
+    union = size[:, None] + size[None, :] - both
+    kin = {r: r for r in roots}
+
+    def top(x: int) -> int:
+        while kin[x] != x:
+            kin[x] = x = kin[kin[x]]
+        return x
+
+    out: list[tuple[int, int]] = []
+    for x, y in zip(*np.nonzero(np.triu((both > 0) & (den * both >= num * union), 1)), strict=True):
+        a, b = top(roots[x]), top(roots[y])
+        if a != b:
+            kin[max(a, b)] = min(a, b)
+            out.append((min(ids[x], ids[y]), max(ids[x], ids[y])))
+    return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
+
+
 def near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec()) -> DataFrame:
     """Per row of ``docs`` (doc_id, text): doc_id, n_shingles, class_id, component_id, kept.
 
@@ -220,22 +279,20 @@ def near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec()) -> DataF
     links = verified(members.where("rep <> hub").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct())
     roots = stored(connected_components(links), "roots")
 
-    def mixed() -> DataFrame:
-        """Rows of the buckets whose members are in several components."""
-        now = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", F.coalesce("root", "rep").alias("root"))
-        open_ = now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
-        return stored(now.join(open_, "bucket").join(sketch, "rep"), "mixed")
-
-    rest = mixed()
+    now = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", F.coalesce("root", "rep").alias("root"))
+    open_ = now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("rep").alias("hub"), F.count("*").alias("size")).where("lo <> hi").select("bucket", "hub", "size")
+    rest = stored(now.join(open_, "bucket"), "open-buckets")
     if not rest.isEmpty():
-        shuffled = rest.groupBy("bucket").agg(F.min(F.struct(F.xxhash64("bucket", "rep").alias("h"), "rep", "root", "n", *bits)).alias("y"))
-        again = rest.alias("x").join(shuffled.select("bucket", "y.*").alias("y"), F.expr("x.bucket = y.bucket and x.root <> y.root")).where(_survives(spec, "x", "y"))
-        links = links.union(verified(again.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct()))
-        roots = stored(connected_components(links), "roots")
-        rest = mixed()
-        across = rest.alias("x").join(rest.alias("y"), F.expr("x.bucket = y.bucket and x.root < y.root") & _survives(spec, "x", "y"))
-        links = links.union(verified(across.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct()))
-        roots = connected_components(links)
+        small = rest.where(F.col("size") <= spec.small_bucket)
+        across = small.alias("x").join(small.alias("y"), F.expr("x.bucket = y.bucket and x.root < y.root"))
+        more = verified(across.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct())
+        large = rest.where(F.col("size") > spec.small_bucket)
+        if not large.isEmpty():
+            family = connected_components(large.select(F.col("hub").alias("a"), F.col("rep").alias("b")))
+            kin = family.select(F.col("node").alias("doc_id"), F.col("root").alias("family")).join(large.select(F.col("rep").alias("doc_id"), "root").distinct(), "doc_id")
+            more = more.union(stored(_block_links(kin.join(texts, "doc_id"), spec), "links"))
+        if not more.isEmpty():
+            roots = connected_components(more.union(roots.select(F.col("node").alias("a"), F.col("root").alias("b"))))
     whole = classes.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("n", "k0", "k1", F.col("rep").alias("class_id"), F.coalesce("root", "rep").alias("component_id"))
     out = sig.select("doc_id", "n", "k0", "k1").join(whole, ["n", "k0", "k1"], "left")
     class_id = F.when(F.col("doc_id").isNotNull(), F.coalesce("class_id", "doc_id"))
