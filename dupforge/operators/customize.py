@@ -30,12 +30,12 @@ def band_filter(records: DataFrame, pair_scores: DataFrame, low: float, high: fl
 
     rule 'every': to each of them; 'mean': on average. One fold per cluster over its sorted scores; objects are independent.
     """
-    scores = pair_scores.groupBy(object_id, "i").agg(F.map_from_entries(F.collect_list(F.struct("j", "het"))).alias("to"))
+    scores = pair_scores.groupBy(object_id, "i").agg(F.collect_list(F.struct("j", "het")).alias("to"))
     rows = records.select(object_id, F.col(rec_no).alias("i")).join(scores, [object_id, "i"], "left")
-    docs = rows.groupBy(object_id).agg(F.array_sort(F.collect_list(F.struct("i", F.to_json("to").alias("to")))).alias("r"))
+    docs = rows.groupBy(object_id).agg(F.array_sort(F.collect_list(F.struct("i", "to"))).alias("r"))
 
     def step(kept: Column, x: Column) -> Column:
-        het = F.transform(kept, lambda j: F.element_at(F.from_json(x["to"], "map<int,double>"), j))
+        het = F.transform(F.filter(F.coalesce(x["to"], F.array()), lambda s: F.array_contains(kept, s["j"])), lambda s: s["het"])
         if rule == "every":
             ok = F.forall(het, lambda h: h.between(low, high))
         else:

@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dupforge.operators.dedup import Regime, fingerprint
+from dupforge.scratch import stored
 
 
 @dataclass
@@ -42,7 +43,7 @@ def _first(hashed: DataFrame, object_id: str, snapshot: str) -> DataFrame:
 
 def import_snapshots(store: Store | None, rows: DataFrame, regime: Regime, version: int | None = None, object_id: str = "object_id", snapshot: str = "snapshot_dt") -> Store:
     """A batch of one or more snapshots as the next version; several at once give what one after the other gives, but for
-    the ordinals within the version. Only the batch is shuffled when the stored side is bucketed by object."""
+    the ordinals within the version. Both tables are written anew, so a long series of imports has no long lineage. Only the batch is shuffled when the stored side is bucketed by object."""
     version = version or (store.version + 1 if store else 1)
     hashed = _hashed(rows, regime)
     fresh = _first(hashed, object_id, snapshot)
@@ -50,13 +51,13 @@ def import_snapshots(store: Store | None, rows: DataFrame, regime: Regime, versi
     order = Window.partitionBy(object_id).orderBy("first_snapshot", "rec_hash")
     if store is None:
         records = fresh.withColumn("rec_no", F.row_number().over(order)).withColumn("first_version", F.lit(version))
-        return Store(records, seen, None, [{"version": version, "trigger": "snapshots"}])
+        return Store(stored(records, "records"), stored(seen, "sightings"), None, [{"version": version, "trigger": "snapshots"}])
     new = fresh.join(store.records.select(object_id, "rec_hash"), [object_id, "rec_hash"], "left_anti")
     last = store.records.groupBy(object_id).agg(F.max("rec_no").alias("_last"))
     numbered = new.join(last, object_id, "left").withColumn("rec_no", F.row_number().over(order) + F.coalesce("_last", F.lit(0))).drop("_last")
     records = store.records.unionByName(numbered.withColumn("first_version", F.lit(version)))
     new_seen = seen.join(store.sightings.select(object_id, "rec_hash", snapshot), [object_id, "rec_hash", snapshot], "left_anti")
-    return Store(records, store.sightings.unionByName(new_seen), store.scores, [*store.versions, {"version": version, "trigger": "snapshots"}])
+    return Store(stored(records, "records"), stored(store.sightings.unionByName(new_seen), "sightings"), store.scores, [*store.versions, {"version": version, "trigger": "snapshots"}])
 
 
 def refresh_statistics(store: Store, measures: dict[str, Callable[[DataFrame], DataFrame]], new_only: bool = True, object_id: str = "object_id") -> Store:
