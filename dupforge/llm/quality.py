@@ -103,7 +103,7 @@ def fit(x: np.ndarray, good: np.ndarray, spec: QualitySpec) -> PreferenceModel:
     x = x.reshape(-1, k)
     up, down = np.flatnonzero(good == 1), np.flatnonzero(good == 0)
     if not len(up) or not len(down):
-        return PreferenceModel(np.zeros(k), np.ones(k), np.zeros(k), 0.0, spec.cut)
+        return PreferenceModel(np.zeros(k), np.ones(k), np.zeros(k), -1e-9, spec.cut)  # the cut itself is kept
     mean, scale = x.mean(axis=0), np.maximum(x.std(axis=0), 1e-9)
     z, rng = np.clip((x - mean) / scale, -8, 8), np.random.default_rng(11)
     d = z[rng.choice(up, spec.pairs)] - z[rng.choice(down, spec.pairs)]
