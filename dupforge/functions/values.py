@@ -36,8 +36,9 @@ def sanitize_utf8(df: DataFrame, id_col: str, cols: Iterable[str]) -> tuple[Data
     Columns may be binary; an id with damaged bytes can't be trusted to be any object's.
     """
     good = F.try_validate_utf8(F.col(id_col).cast("string")).isNotNull()
-    fixed = df.select(*(F.make_valid_utf8(F.col(c).cast("string")).alias(c) if c in set(cols) else F.col(c) for c in df.columns))
-    return fixed.where(good), df.where(~good)
+    wanted = set(cols)
+    fixed = df.where(good).select(*(F.make_valid_utf8(F.col(c).cast("string")).alias(c) if c in wanted else F.col(c) for c in df.columns))
+    return fixed, df.where(~good)
 
 
 def tokens(c: Column) -> Column:

@@ -10,6 +10,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from dupforge.functions import similarity as S
 from dupforge.functions.values import is_missing, null_if_missing
@@ -198,7 +199,7 @@ def cross_profile(plausibility: DataFrame, heterogeneity: DataFrame, width: floa
     return both.groupBy(bin_("plaus_min").alias("plaus_bin"), bin_("het").alias("het_bin")).agg(F.count("*").alias("n"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def entropy_agg(v: pd.Series) -> float:
     """Entropy of one group's values as a grouped aggregate, for groups that fit into memory."""
     n = v.dropna().value_counts().to_numpy(dtype=float)

@@ -101,8 +101,13 @@ add("q_rollup_year", lambda s, d: R.order_register(s, d).rollup(F.year("snapshot
 add("q_cube_error_attr", lambda s, d: R.form_register(s, d).cube("sex", "region").agg(F.count_if(F.col("midl_name").isNull()).alias("n_missing")), f"{REG} SELECT sex, region, (count(*) FILTER (midl_name IS NULL))::BIGINT AS n_missing FROM reg GROUP BY CUBE (sex, region)")
 add("q_grouping_sets_status", lambda s, d: R.order_register(s, d).groupingSets([["status"], ["o_orderpriority"]], "status", "o_orderpriority").agg(F.count("*").alias("n")), f"{ORD} SELECT status, o_orderpriority, count(*)::BIGINT AS n FROM ord GROUP BY GROUPING SETS ((status), (o_orderpriority))")
 
-_W = Window.partitionBy("object_id").orderBy("rec_no")
-add("q_win_lag_change", lambda s, d: person_records(s, d).select("object_id", F.col("rec_no").cast("int").alias("rec_no"), F.coalesce(F.col("street") != F.lag("street").over(_W), F.lit(False)).alias("moved"), F.lead("rec_no").over(_W).cast("int").alias("next_no")), f"{PREC} SELECT object_id, rec_no::INT AS rec_no, coalesce(street <> lag(street) OVER w, FALSE) AS moved, (lead(rec_no) OVER w)::INT AS next_no FROM prec WINDOW w AS (PARTITION BY object_id ORDER BY rec_no)")
+
+
+def _w():
+    return Window.partitionBy("object_id").orderBy("rec_no")
+
+
+add("q_win_lag_change", lambda s, d: person_records(s, d).select("object_id", F.col("rec_no").cast("int").alias("rec_no"), F.coalesce(F.col("street") != F.lag("street").over(_w()), F.lit(False)).alias("moved"), F.lead("rec_no").over(_w()).cast("int").alias("next_no")), f"{PREC} SELECT object_id, rec_no::INT AS rec_no, coalesce(street <> lag(street) OVER w, FALSE) AS moved, (lead(rec_no) OVER w)::INT AS next_no FROM prec WINDOW w AS (PARTITION BY object_id ORDER BY rec_no)")
 add("q_win_rec_no", lambda s, d: person_records(s, d).select("object_id", "rec_hash", F.col("rec_no").cast("int").alias("rec_no")), f"{PREC} SELECT object_id, rec_hash, rec_no::INT AS rec_no FROM prec")
 add("q_win_rank_ntile", lambda s, d: R.read(s, d, "customer").select("c_custkey", F.rank().over(Window.partitionBy("c_nationkey").orderBy("c_mktsegment")).alias("rank"), F.dense_rank().over(Window.partitionBy("c_nationkey").orderBy("c_mktsegment")).alias("dense"), F.ntile(4).over(Window.partitionBy("c_nationkey").orderBy("c_custkey")).alias("quarter")), "SELECT c_custkey, (rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment))::INT AS rank, (dense_rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment))::INT AS dense, (ntile(4) OVER (PARTITION BY c_nationkey ORDER BY c_custkey))::INT AS quarter FROM customer")
 add("q_win_range_days", lambda s, d: R.read(s, d, "orders").select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy(F.datediff(F.to_date("o_orderdate"), F.lit("1970-01-01"))).rangeBetween(-90, 0)).alias("n_90d")), "SELECT o_orderkey, (count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate::DATE RANGE BETWEEN INTERVAL 90 DAY PRECEDING AND CURRENT ROW))::BIGINT AS n_90d FROM orders")
