@@ -26,7 +26,7 @@ FEATURES = ("length", "letters", "upper", "digits", "space", "symbols", "bars",
 
 @dataclass(frozen=True)
 class QualitySpec:
-    """max_labels: labelled rows used, chosen by a hash of their id. pairs: preference pairs drawn from them.
+    """max_labels: labelled rows used, about, a share of all of them chosen by a hash of their id. pairs: preference pairs drawn from them.
     cut: score that the rejection quantile is mapped to."""
 
     max_labels: int = 40_000
@@ -124,9 +124,11 @@ def fit(x: np.ndarray, good: np.ndarray, spec: QualitySpec) -> PreferenceModel:
 def train(features_: DataFrame, labels: DataFrame, spec: QualitySpec = QualitySpec()) -> PreferenceModel:
     """Learns from (doc_id, quality) rows; ids labelled both ways or with null are left out."""
     clean = labels.where("doc_id is not null and quality in (0, 1)").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min("quality").alias("quality"), F.max("quality").alias("most")).where("quality = most").drop("most")
-    rows = features_.join(clean, "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(spec.max_labels).select("x", "quality").toPandas()
-    x = np.array(rows["x"].tolist(), float)
-    return fit(x, rows["quality"].to_numpy(), spec)
+    share = min(1.0, spec.max_labels / max(1, clean.count()))
+    chosen = clean.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < int(share * (1 << 30)))
+    rows = features_.join(chosen, "doc_id").limit(2 * spec.max_labels).toPandas()
+    rows = rows.assign(x=[tuple(x) for x in rows["x"]]).sort_values(["doc_id", "x"], kind="stable")  # same pairs however the rows arrive
+    return fit(np.array(rows["x"].tolist(), float), rows["quality"].to_numpy(), spec)
 
 
 def held_out(doc_id="doc_id"):
