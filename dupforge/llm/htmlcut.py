@@ -67,13 +67,14 @@ class CutSpec:
 
     inside, outside: blocks within, and outside of, an article or main element, on pages that have one. bad_mark: within an
     element whose tag or name says boilerplate. look: weights of ``looks``, as ``fit_looks`` learns them;
-    together they move a cost by at most ``most_from_looks``, so looks decide where marks are silent.
+    together they move a cost by at most ``most_from_looks``, so looks decide where marks are silent. Smoothness of all
+    edges of a block stays below what a clear mark weighs, so an advert within an article doesn't pass for text.
     """
 
-    inside: float = 3.0
-    outside: float = -2.5
+    inside: float = 6.0
+    outside: float = -4.0
     good_name: float = 1.0
-    bad_mark: float = -7.0
+    bad_mark: float = -12.0
     hidden: float = -20.0
     look: tuple[float, ...] = (1.2, -3.0, 0.4, 0.6, 0.8, -0.4)
     most_from_looks: float = 2.5

@@ -206,6 +206,9 @@ def test_main_text():
     assert htmlcut.main_text(PAGE) == "Title & more\nFirst para with a link inside.\nSecond para.\nItem one\nx y"
     assert htmlcut.main_text(None) == htmlcut.main_text("") == htmlcut.main_text("<p></p>") == ""
     assert htmlcut.main_text("<p>a < b and c &lt; d, as everybody knows.") == "a < b and c < d, as everybody knows."
+    long = "This is a long paragraph of running text, the kind of which articles are made, with commas and a full stop."
+    page = f"<article><p>{long}<p>{long}<p class=ad>{long} Buy.</p><p>{long}<p>No.</article><p>Outside, {long}"
+    assert htmlcut.main_text(page) == "\n".join([long, long, long, "No."])
     for hard in ("<" * 50_000, "<p>" * 20_000 + "x", "<a href='" * 9_000, "<div>" * 20_000 + "</p>" * 20_000, "<!--" * 20_000):
         assert isinstance(htmlcut.main_text(hard), str)
 
