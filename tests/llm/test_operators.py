@@ -140,6 +140,43 @@ def test_licences(spark):
     assert licenses.scan(spark, docs.limit(0)).collect() == []
 
 
+
+def test_licences_anywhere_in_a_text(spark):
+    mit, apache = licenses.WHOLE["MIT"], licenses.WHOLE["Apache-2.0"]
+    cut = mit.index("The above"), mit.index("THE SOFTWARE IS")
+    pieces = [f"Copyright 2020 Foo\n\n{mit[:cut[0]]}\n\n{mit[cut[0]:cut[1]]}\n\n{mit[cut[1]:]}"]
+    comment = "/*\n * " + apache.replace(", ", ",\n * ").replace("2.0 Unless", "2.0\n *\n * Unless") + "\n */\nint x;"
+    inserted = licenses.TEMPLATES["BSD-3-Clause"][1].replace("modification", "any modification")
+    texts = [
+        *pieces,
+        comment,
+        "Copyright 2020 Foo. Released under the MIT License. Have fun.",
+        f"words before {inserted} words after",
+        "Released under the MIT License, and again: released under the MIT License!",
+        "of the software and the software of this license " * 300,
+        "the MIT License is what this was released under",
+    ]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {(r.doc_id, r.license): (r.dice, r.n_passages) for r in licenses.scan(spark, docs).collect()}
+    assert got[(0, "MIT")][0] == got[(1, "Apache-2.0")][0] == 1.0 and got[(2, "MIT")] == (1.0, 1) and got[(4, "MIT")] == (1.0, 2)
+    assert 0.9 <= got[(3, "BSD-3-Clause")][0] < 1 and not any(i in (5, 6) for i, _ in got)
+
+    def best(text, name):
+        """Every window by brute force: the best of the template's size, else the best of any."""
+        words, found = licenses.normalised(text), 0.0
+        for license, _, grams in licenses.template_rows() + licenses.whole_rows():
+            low, high = licenses.size_bounds(len(grams), licenses.THRESHOLD)
+            seen = {m: max(2 * len(set(licenses.bigrams_of(words[i : i + m + 1])) & set(grams)) / (m + len(grams)) for i in range(len(words) - m)) for m in range(low, min(high, len(words) - 1) + 1)} if license == name else {}
+            own = seen.get(len(grams), 0.0)
+            found = max(found, own if own >= 0.9 else max(seen.values(), default=0.0))
+        return round(found, 6) if found >= 0.9 else None
+
+    for i, text in enumerate(texts):
+        if i != 5:
+            for name in ("MIT", "Apache-2.0", "BSD-3-Clause", "GPL-3.0"):
+                assert best(text, name) == got.get((i, name), (None, 0))[0], (i, name)
+
+
 URLS = ["http://Shop.Example.NET/en/1", "https://example.net/fr/x?q=1", "http://net/", "http://x.net", "http://a.example.com/de/2", "http://example.com/den", "http://b.org/fr/", "http://org/fr/1#t", None, "no scheme", "ftp://u@C.org:80/fr/a", ""]
 
 
