@@ -28,13 +28,15 @@ _SPACE = re.compile(r"\s+")
 
 #: Element classes of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template textarea title iframe noembed noframes xmp svg math object audio video canvas select".split())
-BLOCK = frozenset("address article aside blockquote body br button center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html li legend main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul".split())
+RAW = frozenset("script style noscript template textarea title iframe noembed noframes xmp".split())
+FOREIGN = {"svg": "foreignobject desc", "math": "mi mn mo ms mtext annotation-xml"}
+FALLBACK = frozenset("audio canvas select video".split())
+BLOCK = frozenset("address article aside audio blockquote body br button canvas center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html li legend main menu nav ol option p pre section select summary table tbody td tfoot th thead tr ul video".split())
 CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 OWN_KIND = {"li": "ul ol menu", "dt": "dl", "dd": "dl", "tr": "table", "td": "tr table", "th": "tr table", "option": "select"}
 
 #: Tags, roles and names that speak for or against content.
-BAD_TAGS = frozenset("nav footer aside form header button fieldset legend dialog menu".split())
+BAD_TAGS = frozenset("nav footer aside form header button fieldset legend dialog menu".split()) | FALLBACK
 GOOD_TAGS = frozenset("article main".split())
 BAD_NAMES = frozenset(
     "ad ads advert adverts advertisement advertising alert banner breadcrumb breadcrumbs comment comments commentlist complementary consent contentinfo cookie cookies dialog disqus footer gdpr header login masthead menu modal nav navbar navigation newsletter notice notices outbrain pager pagination popup promo promoted promotion reply replies related respond search share sharing sidebar signup skip social sponsor sponsored subscribe subscription taboola toolbar topbar widget widgets".split()
@@ -142,6 +144,11 @@ class _Reader:
             return
         if tag in CLOSES_P:
             self._close_inside("p", "")
+            if tag != "hr":  # what has no end tag ends here, so that the rest of the page doesn't count as part of it
+                for kind in FALLBACK:
+                    self._close_inside(kind, "table html")
+                for kind, walls in FOREIGN.items():
+                    self._close_inside(kind, walls)
         if tag in OWN_KIND:
             for kind in ("dt", "dd") if tag in ("dt", "dd") else ("td", "th") if tag in ("td", "th") else (tag,):
                 self._close_inside(kind, OWN_KIND[tag])
@@ -198,6 +205,8 @@ def read_blocks(page: str) -> tuple[list[Block], bool]:
             continue
         if m.group(1):
             r.close(tag)
+        elif tag in RAW and m.group(3).endswith("/") and any(r.opened[kind] for kind in FOREIGN):
+            continue  # within drawings and formulae a slash ends an element
         elif tag in RAW:
             stop = re.compile(rf"</{re.escape(tag)}[\s/>]", re.I).search(page, at)
             at = page.find(">", stop.start()) + 1 or end if stop else end

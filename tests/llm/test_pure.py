@@ -232,6 +232,16 @@ def test_warc_members_round_trip(tmp_path):
         list(warc.parse_records(iter([records[1][:-20]])))
 
 
+def test_embedded_elements_end_nothing():
+    """Drawings, formulae, media and lists of choices, closed or not, leave the text after them alone."""
+    first, last = "The first paragraph of this article is long enough to count.", "And so is the last paragraph, which stands behind the element."
+    for mid in ("<svg viewBox='0 0 1 1'/>", "<math/>", "<object data=a>", "<video src=v>", "<canvas>", "<audio>", "<select><option>One<option>Two", "<svg><path d='M0'/>", "<svg><style/><script href='x'/><title/></svg>", "<video src=v></video>", "<object data=a></object>", "<svg><title>icon</title></svg>"):
+        page = f"<body><article><p>{first}</p>{mid}<p>{last}</p></article><footer><svg></svg><video></video><select></select></footer></body>"
+        assert htmlcut.main_text(page) == f"{first}\n{last}", mid
+    assert htmlcut.main_text(f"<article><p>{first} Here <math><mi>x</mi><mo>=</mo><mn>2</mn></math> holds.</p></article>") == f"{first} Here x=2 holds."
+    assert "Your browser" not in htmlcut.main_text(f"<article><p>{first}</p><video>Your browser has no video.</video><p>{last}</p></article>")
+
+
 def test_dice_bounds():
     for n in range(1, 60):
         low, high = licenses.size_bounds(n, licenses.THRESHOLD)
