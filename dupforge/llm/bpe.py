@@ -14,11 +14,22 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 from itertools import chain
 
+from dupforge import _tokenizer_assets
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+#: Patterns in which a space between two characters that are no white space always begins a piece: no piece of them goes on
+#: over a space, and each that begins with a space takes what follows it.
+SPACED = frozenset({_tokenizer_assets.PATTERN})
+
+#: Marks that are a piece of their own behind a word, under those patterns.
+ENDS = frozenset(".,;:!?")
+
+#: Bytes of the prefixes whose last tokens are kept.
+HEAD = 6
+
 
 @dataclass
 class Vocabulary:
@@ -31,10 +42,11 @@ class Vocabulary:
     usable: list[bool] = field(init=False)
     heads: dict[bytes, int] = field(init=False)
     names: list[bytes] = field(init=False)
-    ends: list[tuple[tuple[int, int], ...] | None] = field(init=False)
-    moves: dict[int, int] = field(init=False)
+    moves: dict[int, tuple[int, tuple[tuple[int, int], ...]]] = field(init=False)
+    begins: dict[bytes, tuple[int, tuple[int, ...]]] = field(init=False)
     reach: int = field(init=False)
     borders: dict[int, bool] = field(init=False)
+    codecs: dict[str, Codec] = field(init=False)
 
     def __post_init__(self) -> None:
         if sorted(self.ranks.values()) != list(range(len(self.ranks))):
@@ -54,44 +66,67 @@ class Vocabulary:
         self.reach, self.borders = max(map(len, self.text)), {}
         self.names = sorted({piece[:i] for piece in self.text for i in range(len(piece) + 1)})
         self.heads = {piece: i for i, piece in enumerate(self.names)}
-        self.ends, self.moves = [None] * len(self.names), {}
+        self.moves, self.begins, self.codecs = {}, {}, {}
 
-    def _move(self, state: int, byte: int) -> int:
-        """The automaton's next state: the longest end of what was read that begins some token. Made when first needed."""
+    def codec(self, pattern: str) -> Codec:
+        """The codec of a splitting pattern; it stays with the vocabulary, so a Python worker learns pieces once for all its tasks."""
+        if (found := self.codecs.get(pattern)) is None:
+            found = self.codecs[pattern] = Codec(self, pattern)
+        return found
+
+    def _move(self, state: int, byte: int) -> tuple[int, tuple[tuple[int, int], ...]]:
+        """The automaton's next state (the longest end of what was read that begins some token) and the tokens that end there,
+        longest first. Made when first needed."""
         read = self.names[state] + bytes([byte])
         while read not in self.heads:
             read = read[1:]
-        to = self.moves[state << 8 | byte] = self.heads[read]
-        if self.ends[to] is None:
-            tails = ((self.ranks.get(read[i:]), len(read) - i) for i in range(len(read)))
-            self.ends[to] = tuple((rank, size) for rank, size in tails if rank is not None and self.usable[rank])
+        tails = ((self.ranks.get(read[i:]), len(read) - i) for i in range(len(read)))
+        to = self.moves[state << 8 | byte] = self.heads[read], tuple((rank, size) for rank, size in tails if rank is not None and self.usable[rank])
         return to
 
-    def extend(self, data: bytes, last: list[int], offset: int = 0) -> None:
+    def extend(self, data: bytes, last: list[int], offset: int = 0, state: int = 0, start: int = 0) -> int:
         """Appends to ``last`` until it covers ``data``, whose first byte is at position ``offset`` of the whole.
 
-        The automaton names the tokens that end at each position, longest first.
+        The automaton, in ``state`` after ``data[:start]``, names the tokens that end at each position; it returns the state
+        after all of ``data``. Just one of them can end a prefix, so the shortest needs no test when the others fail.
         """
-        moves, ends, borders, state, done = self.moves.get, self.ends, self.borders, 0, len(last) - offset
-        for i, byte in enumerate(data):
-            at = moves(state << 8 | byte)
-            state = self._move(state, byte) if at is None else at
+        moves, borders, done = self.moves.get, self.borders, len(last) - offset
+        for i in range(start, len(data)):
+            state, ends = moves(state << 8 | data[i]) or self._move(state, data[i])
             if i < done:
                 continue
-            for token, size in ends[state]:
-                start = offset + i + 1 - size
-                if not start:
+            end = offset + i
+            for token, size in ends:
+                if size == 1 or size > end:
                     break
-                border = last[start - 1] << 32 | token
+                border = last[end - size] << 32 | token
                 if (free := borders.get(border)) is None:
                     if len(borders) >= 1_000_000:
                         borders.clear()
-                    free = borders[border] = self.may_follow(last[start - 1], token)
+                    free = borders[border] = self.may_follow(last[end - size], token)
                 if free:
                     break
-            else:
-                raise AssertionError("some token must end every prefix")
             last.append(token)
+        return state
+
+    def encode_piece(self, data: bytes) -> tuple[int, ...]:
+        """The encoding of one piece. The last tokens of short prefixes are kept, so that a piece that begins like an earlier
+        one is an append to what is known."""
+        whole = self.ranks.get(data)
+        if whole is not None:
+            return (whole,)
+        at, begins = HEAD, self.begins
+        if len(data) <= at:
+            self.extend(data, last := [])
+        else:
+            if (known := begins.get(head := data[:at])) is None:
+                state = self.extend(head, last := [])
+                if len(begins) >= 200_000:
+                    begins.clear()
+                known = begins[head] = state, tuple(last)
+            last = list(known[1])
+            self.extend(data, last, 0, known[0], at)
+        return tuple(self.tokens_of(last))
 
     def tokens_of(self, last: list[int]) -> list[int]:
         """The encoding that the last tokens of all prefixes describe."""
@@ -183,20 +218,14 @@ def load_ranks(path: str) -> dict[bytes, int]:
 class PieceTokens(dict):
     """piece of text -> its token ids. When full, only the entries used since the last time stay, so memory is bounded."""
 
-    def __init__(self, vocabulary: Vocabulary, limit: int = 150_000):
+    def __init__(self, vocabulary: Vocabulary, limit: int = 100_000):
         super().__init__()
         self.v, self.limit, self.older = vocabulary, limit, {}
 
     def __missing__(self, piece: str) -> tuple[int, ...]:
         if (ids := self.older.get(piece)) is None:
-            data = piece.encode("utf-8", "surrogatepass")
-            whole = self.v.ranks.get(data)
-            if whole is None:
-                self.v.extend(data, last := [])
-                ids = tuple(self.v.tokens_of(last))
-            else:
-                ids = (whole,)
-            if len(data) > 64:
+            ids = self.v.encode_piece(piece.encode("utf-8", "surrogatepass"))
+            if len(piece) > 64:
                 return ids
         if len(self) >= self.limit:
             self.older = dict(self)
@@ -205,14 +234,74 @@ class PieceTokens(dict):
         return ids
 
 
+class OddSpacing(Exception):
+    """A space stands beside other white space, so it needn't begin a piece."""
+
+
+class PartTokens(dict):
+    """What stands between two spaces -> ids of the space and it, and these as decimals. Bounded as PieceTokens."""
+
+    def __init__(self, codec: Codec, limit: int = 250_000):
+        super().__init__()
+        self.codec, self.limit, self.older = codec, limit, {}
+
+    def __missing__(self, part: str) -> tuple[tuple[int, ...], str]:
+        if (got := self.older.get(part)) is None:
+            if part.isalpha():
+                ids = self.codec.v.encode_piece(b" " + part.encode())
+            elif part[-1:] in ENDS and part[:-1].isalpha():
+                ids = self[part[:-1]][0] + self.codec.known[part[-1]]
+            elif not part or part[0].isspace() or part[-1].isspace():
+                raise OddSpacing
+            else:
+                ids = tuple(self.codec.encode_pieces(" " + part))
+            got = ids, ",".join(map(str, ids))
+            if len(part) > 64:
+                return got
+        if len(self) >= self.limit:
+            self.older = dict(self)
+            self.clear()
+        self[part] = got
+        return got
+
+
 class Codec:
-    """Encoder and decoder of whole texts: pieces by the splitting pattern, each encoded on its own."""
+    """Encoder and decoder of whole texts: pieces by the splitting pattern, each encoded on its own.
+
+    Under the patterns of SPACED a text is cut at its single spaces first: what stands between them is encoded once and
+    then looked up, and the pattern reads only what is new. Texts with other white space beside a space are read by the
+    pattern as a whole.
+    """
 
     def __init__(self, vocabulary: Vocabulary, pattern: str):
         self.v, self.split, self.known = vocabulary, regex.compile(pattern).findall, PieceTokens(vocabulary)
+        self.parts = PartTokens(self) if pattern in SPACED else None
+
+    def encode_pieces(self, text: str) -> list[int]:
+        return list(chain.from_iterable(map(self.known.__getitem__, self.split(text))))
+
+    def encode_named(self, text: str | None) -> tuple[list[int], str]:
+        """Token ids and the same as decimals joined by commas."""
+        if text and self.parts is not None:
+            first, *rest = text.split(" ")
+            try:
+                got = [*map(self.parts.__getitem__, rest)]
+                if first and first[-1].isspace() and got:
+                    raise OddSpacing
+            except OddSpacing:
+                got = None
+            if got is not None:
+                ids = self.encode_pieces(first)
+                names = [",".join(map(str, ids))] if ids else []
+                for more, name in got:
+                    ids += more
+                    names.append(name)
+                return ids, ",".join(names)
+        ids = self.encode_pieces(text) if text else []
+        return ids, ",".join(map(str, ids))
 
     def encode(self, text: str | None) -> list[int]:
-        return list(chain.from_iterable(map(self.known.__getitem__, self.split(text)))) if text else []
+        return self.encode_named(text)[0]
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.v.text.__getitem__, ids))
@@ -221,7 +310,7 @@ class Codec:
 def _codecs(docs: DataFrame, ranks_path: str, pattern: str):
     """Broadcast of the vocabulary tables; their size is that of the rank file, whatever the data."""
     shared = docs.sparkSession.sparkContext.broadcast(Vocabulary(load_ranks(ranks_path)))
-    return lambda: Codec(shared.value, pattern)
+    return lambda: shared.value.codec(pattern)
 
 
 def encode_documents(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
@@ -262,13 +351,12 @@ def round_trip(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = make()
-        number = [str(i) for i in range(len(codec.v.text))].__getitem__
         for batch in batches:
             n, ids_hash, text_hash = [], [], []
             for t in batch.column(1):
-                ids = codec.encode(t.as_py())
+                ids, names = codec.encode_named(t.as_py())
                 n.append(len(ids))
-                ids_hash.append(hashlib.sha256(",".join(map(number, ids)).encode()).hexdigest())
+                ids_hash.append(hashlib.sha256(names.encode()).hexdigest())
                 text_hash.append(hashlib.sha256(codec.decode(ids)).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids_hash, pa.string()), pa.array(text_hash, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
