@@ -1,9 +1,11 @@
 """Main text of web pages by a minimum cut.
 
-A page is read into blocks of text. A linear classifier over what a block looks like and where it stands gives each block
-a cost for being called content and one for being called boilerplate; these are the capacities to the two terminals.
-Neighbours in page order and blocks with a close common ancestor are joined by smoothness edges, so that single
-doubtful blocks follow their surroundings. The minimum cut is the cheapest labelling.
+A page is read into blocks of text. A linear classifier over what a block looks like gives each block a cost for being called
+content and one for being called boilerplate; these are the capacities to the two terminals. Smoothness edges join
+neighbours in page order, blocks with a close common ancestor, and each block with the nearest element above it whose
+tag or name says what it holds (a node of its own, bound to its terminal). The minimum cut is the cheapest labelling:
+looks alone would take an advert in whole sentences for text and a short line of an article for boilerplate; the edges
+turn both.
 """
 
 from __future__ import annotations
@@ -57,31 +59,33 @@ class Node:
 
 @dataclass
 class Block:
+    """text: white space folded. raw: as read. part_of: number of the block that the page itself makes of it and its neighbours;
+    they differ where a marked element stands within a line."""
+
     node: Node
     text: str
     linked: int
-    index: int = 0
+    raw: str
+    part_of: int
 
 
 @dataclass(frozen=True)
 class CutSpec:
     """Weights of the classifier (positive: content) and of the smoothness edges.
 
-    inside, outside: blocks within, and outside of, an article or main element, on pages that have one. bad_mark: within an
-    element whose tag or name says boilerplate. look: weights of ``looks``, as ``fit_looks`` learns them;
-    together they move a cost by at most ``most_from_looks``, so looks decide where marks are silent. Smoothness of all
-    edges of a block stays below what a clear mark weighs, so an advert within an article doesn't pass for text.
+    look: weights of ``looks``, as ``fit_looks`` learns them; together they move a cost by at most ``most_from_looks``.
+    good_name: within an element whose name speaks for content. hold: edge between a block and its nearest telling element; it
+    exceeds looks and all other edges that leave the element, so that an advert within an article doesn't pass for
+    text. neighbour, sibling: edges between blocks at most ``window`` apart; ``across``: their share where they leave an element.
     """
 
-    inside: float = 6.0
-    outside: float = -4.0
-    good_name: float = 1.0
-    bad_mark: float = -12.0
-    hidden: float = -20.0
     look: tuple[float, ...] = (1.2, -3.0, 0.4, 0.6, 0.8, -0.4)
     most_from_looks: float = 2.5
-    neighbour: float = 0.5
-    sibling: float = 0.4
+    good_name: float = 1.0
+    hold: float = 6.0
+    neighbour: float = 0.8
+    sibling: float = 0.8
+    across: float = 0.25
     window: int = 3
 
 
@@ -119,6 +123,7 @@ class _Reader:
     pieces: list[str] = field(default_factory=list)
     linked: int = 0
     links: int = 0
+    lines: int = 0
 
     def __post_init__(self) -> None:
         self.at, self.opened, self.has_main = self.root, Counter(), False
@@ -130,13 +135,21 @@ class _Reader:
             if self.links:
                 self.linked += len(piece)
 
-    def flush(self) -> None:
+    def cut(self) -> None:
+        """What was read so far is a block, or a part of one."""
         if self.pieces:
-            text = _SPACE.sub(" ", "".join(self.pieces)).strip()
+            raw = "".join(self.pieces)
+            text = _SPACE.sub(" ", raw).strip()
             if text:
-                self.blocks.append(Block(self.at, text, min(self.linked, len(text)), len(self.blocks)))
+                self.blocks.append(Block(self.at, text, min(self.linked, len(text)), raw, self.lines))
+            elif self.blocks and self.blocks[-1].part_of == self.lines:
+                self.blocks[-1].raw += raw
             self.pieces, self.linked = [], 0
 
+    def flush(self) -> None:
+        self.cut()
+        self.lines += 1
+
     def open(self, tag: str, attributes: str) -> None:
         if tag in BLOCK:
             self.flush()
@@ -153,7 +166,10 @@ class _Reader:
             for kind in ("dt", "dd") if tag in ("dt", "dd") else ("td", "th") if tag in ("td", "th") else (tag,):
                 self._close_inside(kind, OWN_KIND[tag])
         if tag not in VOID and not attributes.endswith("/"):
-            self.at = _opened(tag, attributes, self.at)
+            node = _opened(tag, attributes, self.at)
+            if node.bad > self.at.bad or node.hidden > self.at.hidden:
+                self.cut()
+            self.at = node
             self.opened[tag] += 1
             self.links += tag == "a"
             self.has_main |= tag in GOOD_TAGS
@@ -185,6 +201,8 @@ class _Reader:
 
     def _leave(self, node: Node) -> None:
         now = self.at
+        if now.bad > node.parent.bad or now.hidden > node.parent.hidden:
+            self.cut()
         while now is not node.parent:
             self.links -= now.tag == "a"
             self.opened[now.tag] -= 1
@@ -223,14 +241,22 @@ def looks(block: Block) -> list[float]:
     return [1.0, block.linked / n, math.log(n / 60), float(block.text[-1] in ".!?…\"”»"), float(block.node.tag in ("h1", "h2", "h3", "h4", "h5", "h6")), float(block.node.tag == "li")]
 
 
-def content_cost(block: Block, has_main: bool, spec: CutSpec) -> float:
+def content_cost(block: Block, spec: CutSpec) -> float:
     """How much the block looks like content (positive) or boilerplate (negative)."""
-    node = block.node
     seen = sum(w * x for w, x in zip(spec.look, looks(block), strict=True))
-    score = max(-spec.most_from_looks, min(spec.most_from_looks, seen))
-    if has_main:
-        score += spec.inside if node.good >= 2 else spec.outside
-    return score + spec.good_name * (node.good == 1) + spec.bad_mark * (node.bad > 0) + spec.hidden * node.hidden
+    return max(-spec.most_from_looks, min(spec.most_from_looks, seen)) + spec.good_name * (block.node.good == 1)
+
+
+def _telling(node: Node, has_main: bool) -> tuple[int, bool] | None:
+    """The nearest element at or above ``node`` that says what it holds, and whether that is content. On pages with an article or
+    main element all that stands outside of one is held by the page itself, as boilerplate."""
+    while node.parent is not None:
+        if node.bad > node.parent.bad or node.hidden > node.parent.hidden:
+            return id(node), False
+        if node.tag in GOOD_TAGS and not (node.bad or node.hidden):
+            return id(node), True
+        node = node.parent
+    return (id(node), False) if has_main else None
 
 
 def min_cut(costs: list[float], edges: list[tuple[int, int, float]]) -> list[bool]:
@@ -305,23 +331,47 @@ def _tree_distance(a: Node, b: Node, most: int) -> int:
 
 
 def label_blocks(blocks: list[Block], has_main: bool, spec: CutSpec = CutSpec()) -> list[bool]:
-    costs = [content_cost(b, has_main, spec) for b in blocks]
+    """True for content. Nodes of the graph are the blocks and, behind them, the telling elements that hold blocks."""
+    n, costs, edges = len(blocks), [content_cost(b, spec) for b in blocks], []
+    holders: dict[int, int] = {}
+    held: list[int | None] = []
+    for i, b in enumerate(blocks):
+        told = _telling(b.node, has_main)
+        if told is None:
+            held.append(None)
+            continue
+        if (at := holders.get(told[0])) is None:
+            at = holders[told[0]] = len(costs)
+            costs.append(0.0)
+        costs[at] += (spec.hold + 1) * (1 if told[1] else -1)  # more than all its blocks can pull
+        edges.append((i, at, spec.hold))
+        held.append(at)
     if all(c > 0 for c in costs) or all(c <= 0 for c in costs):
-        return [c > 0 for c in costs]
-    edges = []
-    for i in range(len(blocks)):
-        for j in range(i + 1, min(i + 1 + spec.window, len(blocks))):
+        return [c > 0 for c in costs[:n]]
+    for i in range(n):
+        for j in range(i + 1, min(i + 1 + spec.window, n)):
             d = _tree_distance(blocks[i].node, blocks[j].node, 4)
             weight = spec.neighbour * (j == i + 1 and d <= 4) + (spec.sibling / max(1, d) if d <= 4 else 0)
             if weight:
-                edges.append((i, j, weight))
-    return min_cut(costs, edges)
+                edges.append((i, j, weight * (1 if held[i] == held[j] else spec.across)))
+    return min_cut(costs, edges)[:n]
+
+
+def flipped_by_edges(page: str | None, spec: CutSpec = CutSpec()) -> tuple[int, int]:
+    """(labels in which the cut differs from the sign of the classifier's cost alone, blocks)."""
+    blocks, has_main = read_blocks(page) if page else ([], False)
+    labels = label_blocks(blocks, has_main, spec)
+    return sum((content_cost(b, spec) > 0) != x for b, x in zip(blocks, labels, strict=True)), len(blocks)
 
 
 def main_text(page: str | None, spec: CutSpec = CutSpec()) -> str:
     """The blocks of a page that the cut calls content, joined by newlines; empty for null, empty or bare pages."""
     blocks, has_main = read_blocks(page) if page else ([], False)
-    return "\n".join(b.text for b, keep in zip(blocks, label_blocks(blocks, has_main, spec), strict=True) if keep)
+    lines: dict[int, list[str]] = {}
+    for b, keep in zip(blocks, label_blocks(blocks, has_main, spec), strict=True):
+        if keep:
+            lines.setdefault(b.part_of, []).append(b.raw)
+    return "\n".join(_SPACE.sub(" ", "".join(parts)).strip() for parts in lines.values())
 
 
 def fit_looks(pages: DataFrame, sample: int = 400, blocks_per_page: int = 100) -> CutSpec:

@@ -7,6 +7,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow.parquet as pq
 from dupforge import _tokenizer_assets
 import pytest
 import tiktoken
@@ -257,3 +258,33 @@ def test_preferences_separate():
     assert ((model.score(x) >= 0.3) == (y == 1)).mean() > 0.97
     assert set(quality.fit(x, np.ones(600), quality.QualitySpec()).score(x).round(6)) == {0.3}
     assert quality.features(None) == quality.features("") == quality.features(" \n ") == [0.0] * len(quality.FEATURES)
+
+
+def test_cut_turns_what_looks_alone_would_say(small_dir):
+    """On the given pages the edges turn labels; with all marks taken away they still do no harm."""
+    pages = pq.read_table(f"{small_dir}/pages.parquet", columns=["html"]).column(0).to_pylist()
+    turned, blocks = map(sum, zip(*map(htmlcut.flipped_by_edges, pages), strict=True))
+    assert 0.02 < turned / blocks < 0.5
+    by_cut = by_sign = n = 0
+    for page in filter(None, pages):
+        bare = re.sub(r"</?(?:article|nav|footer|header|aside|main)\b[^>]*>", "<div>", re.sub(r' (?:class|id|role)="[^"]*"', "", page))
+        (marked, has_main), (plain, _) = htmlcut.read_blocks(page), htmlcut.read_blocks(bare)
+        if [b.text for b in marked] == [b.text for b in plain]:
+            for b, truth, got in zip(plain, htmlcut.label_blocks(marked, has_main), htmlcut.label_blocks(plain, False), strict=True):
+                n, by_cut, by_sign = n + 1, by_cut + (got == truth), by_sign + ((htmlcut.content_cost(b, htmlcut.CutSpec()) > 0) == truth)
+    assert n > 100 and by_cut >= by_sign
+
+
+def test_marked_elements_within_a_line():
+    page = '<article><p>Text <span class="ad">Buy now</span> more <b>words</b></p><p>A <i style="display:none">hid</i>B<span class="promo">x</span></p><p class="ad">Whole sentences may stand in adverts, too.</p></article>'
+    assert htmlcut.main_text(page) == "Text more words\nA B"
+
+
+def test_smoothness_decides_without_marks():
+    """A short line between long paragraphs follows them; a row of links stays out."""
+    prose = "<p>" + "Many words that make a whole and long sentence of an article. " * 4 + "</p>"
+    page = f"<div>{prose}<p>Short</p>{prose}</div><div><div><div><ul>{'<li><a>one</a></li>' * 6}</ul></div></div></div>"
+    blocks, has_main = htmlcut.read_blocks(page)
+    short = next(b for b in blocks if b.text == "Short")
+    spec = htmlcut.CutSpec(look=(0.0, -3.0, 0.4, 0.6, 0.8, -0.4))
+    assert htmlcut.content_cost(short, spec) < 0 and "Short" in htmlcut.main_text(page, spec) and "one" not in htmlcut.main_text(page, spec)
