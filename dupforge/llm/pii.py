@@ -1,21 +1,24 @@
 """Personal data in texts: fixed patterns, then terms that give protected entities away.
 
 The patterns find e-mail addresses, IP addresses, payment cards and phone numbers. Their values are the protected
-entities. A term that stands near an entity discloses it in so far as reading the term makes the entity expected:
-the pointwise mutual information of both over the corpus, as a share of the entity's own information content. Terms
-that reach the disclosure threshold for an entity are removed (or generalised to their kind) where they stand near it.
-Counts are over all documents, each context counted once however many copies a document has.
+entities, and so are the groups that values belong to: mail domain, network, card issuer, dialling code. A term discloses an
+entity in so far as reading it makes the entity expected: the pointwise mutual information of both over the corpus,
+as a share of the entity's own information content. In each document with the entity, the terms that reach the disclosure
+threshold for it are generalised or removed wherever they stand; other documents stay as they are.
+
+Counts are over whole texts of all documents, as the corpus stands; but a link between a term and an entity has to be
+seen in ``min_docs`` different texts, so copies alone prove nothing.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dupforge.llm.scratch import stored
@@ -34,13 +37,11 @@ _NOT_DIGIT = re.compile(r"[^0-9]+")
 
 @dataclass(frozen=True)
 class PiiSpec:
-    """context: words on each side of an entity that count as near. min_contexts: different contexts in which a term and
-    an entity meet before they are judged. disclosure: share of the entity's information content that a term may give."""
+    """min_docs: different texts in which a term and an entity meet before they are judged. disclosure: share of the entity's
+    information content that a term may give."""
 
-    context: int = 8
-    min_contexts: int = 3
+    min_docs: int = 2
     disclosure: float = 0.8
-    min_term_chars: int = 4
 
 
 def luhn(digits: str) -> bool:
@@ -85,87 +86,102 @@ def base_spans(text: str | None) -> list[tuple[int, int, str]]:
     return [(a, b, KINDS[k]) for a, b, k in sorted(found, key=lambda x: (x[0], x[2]))]
 
 
-def entity_of(text: str, start: int, end: int, kind: str) -> str:
-    """One name for all spellings of a value."""
-    value = text[start:end]
-    return f"{kind}:{value.lower()}" if kind == "email" else f"{kind}:{value}" if kind == "ip" else f"{kind}:{_NOT_DIGIT.sub('', value)}"
+def entities_of(text: str, base: list[tuple[int, int, str]]) -> list[str]:
+    """Distinct names of the values, one for all spellings of a value, and of the groups that they belong to."""
+    out = {}
+    for a, b, kind in base:
+        value = text[a:b].lower() if kind in ("email", "ip") else _NOT_DIGIT.sub("", text[a:b])
+        group = value.rpartition("@")[2] if kind == "email" else ".".join(value.split(".")[:2]) if kind == "ip" else value[: 6 if kind == "card" else 4]
+        out[f"{kind}:{value}"] = out[f"{kind} group:{group}"] = None
+    return list(out)
 
 
-def near_terms(text: str, start: int, end: int, base: list, spec: PiiSpec) -> list[tuple[int, int, str]]:
-    """(start, end, term) of the words near an entity that lie in no base span."""
-    room = 40 * spec.context
-    left = [(m.start(), m.end()) for m in _WORD.finditer(text, max(0, start - room), start)]
-    while left and left[0][0] == start - room > 0 and text[left[0][0] - 1].isalnum():
-        left.pop(0)  # cut at the edge of the looked-at piece
-    right = [(m.start(), m.end()) for m in _WORD.finditer(text, end, min(len(text), end + room))]
-    if right and right[-1][1] == end + room < len(text) and text[end + room].isalnum():
-        right.pop()
-    out = []
-    for a, b in left[-spec.context :] + right[: spec.context]:
-        if b - a >= spec.min_term_chars and not text[a:b].isdigit() and all(b <= x or y <= a for x, y, _ in base):
-            out.append((a, b, text[a:b].lower()))
-    return out
+def outside(text: str, base: list[tuple[int, int, str]]) -> str:
+    """The text with a blank for each run of personal data."""
+    out, end = [], 0
+    for a, b, _ in base:
+        if a >= end:
+            out.append(text[end:a])
+        end = max(end, b)
+    return " ".join([*out, text[end:]])
 
 
 def _texts(docs: DataFrame) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    """doc_id, text, h: digest of the text."""
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.unhex(F.md5(text.cast("binary"))).alias("h"))
 
 
-def disclosing_terms(docs: DataFrame, spec: PiiSpec = PiiSpec()) -> DataFrame:
-    """(entity, term, n_contexts, disclosure): the terms that exceed the threshold, from counts over all documents.
+def _terms(text: Column) -> Column:
+    """Distinct lower-case words."""
+    return F.filter(F.array_distinct(F.split(F.lower(text), r"[^\p{L}\p{N}]+")), lambda w: w != "")
+
+
+@dataclass
+class Disclosure:
+    """terms: (entity, term, n_docs, n_both, n_entity, n_term, disclosure). by_text: (h, terms), the disclosing terms of each text that
+    has some."""
+
+    terms: DataFrame
+    by_text: DataFrame
 
-    With N contexts of any entity, n(e), n(t) and n(t, e) of them with the entity, the term and both, the disclosure is
-    log(N n(t,e) / (n(t) n(e))) / log(N / n(e)); an entity in every context has nothing left to disclose. Contexts
-    are told apart by entity and terms, so copies of a document add nothing. Without entities the result is empty.
-    """
 
+def _disclosure(texts: DataFrame, spec: PiiSpec) -> Disclosure:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            entity, context, term = [], [], []
-            for t in batch.column(0):
-                base = base_spans(text := t.as_py())
-                for a, b, kind in base:
-                    terms = [x for _, _, x in near_terms(text, a, b, base, spec)]
-                    name = entity_of(text, a, b, kind)
-                    digest = int.from_bytes(hashlib.blake2b("\x1f".join([name, *terms]).encode("utf-8", "surrogatepass"), digest_size=8).digest(), "big", signed=True)
-                    for x in dict.fromkeys(terms):
-                        entity.append(name)
-                        context.append(digest)
-                        term.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(entity, pa.string()), pa.array(context, pa.int64()), pa.array(term, pa.string())], ["entity", "context", "term"])
-
-    met = stored(_texts(docs).select("text").mapInArrow(run, "entity string, context bigint, term string").distinct(), "contexts")
-    both = met.groupBy("term", "entity").agg(F.count("*").alias("n_te")).where(F.col("n_te") >= spec.min_contexts)
-    by_term = met.groupBy("term").agg(F.count("*").alias("n_t"))
-    by_entity = met.groupBy("entity", "context").agg(F.lit(1).alias("one")).groupBy("entity").agg(F.count("*").alias("n_e"))
-    total = by_entity.agg(F.sum("n_e").alias("n"))
-    pmi = F.log(F.col("n") * F.col("n_te") / (F.col("n_t") * F.col("n_e"))) / F.log(F.col("n") / F.col("n_e"))
-    joined = both.join(by_term, "term").join(by_entity, "entity").join(F.broadcast(total))  # a single row
-    return joined.where("n > n_e").select("entity", "term", F.col("n_te").alias("n_contexts"), pmi.alias("disclosure")).where(F.col("disclosure") >= spec.disclosure)
-
-
-def _rules(terms: DataFrame, block: int) -> list:
-    """Broadcasts of entity -> terms in blocks of at most ``block`` pairs."""
-    sc, blocks, now, size = terms.sparkSession.sparkContext, [], {}, 0
-    for entity, term in terms.select("entity", "term").toLocalIterator():
-        now.setdefault(entity, set()).add(term)
-        size += 1
-        if size >= block:
-            blocks.append(sc.broadcast(now))
-            now, size = {}, 0
-    return [*blocks, sc.broadcast(now)]
-
-
-def all_spans(text: str | None, rules: list[dict], spec: PiiSpec) -> list[tuple[int, int, str]]:
-    """Base spans and the disclosing terms near them, ordered."""
+            keep, entities, rest = [], [], []
+            for i, t in enumerate(batch.column(1)):
+                if base := base_spans(text := t.as_py()):
+                    keep.append(i)
+                    entities.append(entities_of(text, base))
+                    rest.append(outside(text, base))
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep, pa.int64())), pa.array(entities, pa.list_(pa.string())), pa.array(rest, pa.string())], ["h", "entities", "rest"])
+
+    found = texts.select("h", "text").mapInArrow(run, "h binary, entities array<string>, rest string")
+    own = stored(found.groupBy("h").agg(F.count("*").alias("copies"), F.first("entities").alias("entities"), F.first("rest").alias("rest")), "entity-texts")
+    both, one = F.count("*").alias("n_docs"), F.sum("copies")
+    by_entity = own.select("h", "copies", F.explode("entities").alias("entity"))
+    n_entity = by_entity.groupBy("entity").agg(both, one.alias("n_entity")).where(F.col("n_docs") >= spec.min_docs).drop("n_docs")
+    by_term = own.select("h", F.explode(_terms(F.col("rest"))).alias("term"))
+    shared = by_term.groupBy("term").agg(both).where(F.col("n_docs") >= spec.min_docs).select("term")
+    by_entity, by_term = stored(by_entity.join(n_entity.select("entity"), "entity"), "entity-rows"), stored(by_term.join(shared, "term"), "term-rows")
+    pairs = stored(by_entity.join(by_term, "h").groupBy("entity", "term").agg(both, one.alias("n_both")).where(F.col("n_docs") >= spec.min_docs), "pairs")
+    total = texts.count()
+    if pairs.isEmpty():
+        none = F.lit(0).cast("long")
+        terms = pairs.select("entity", "term", "n_docs", "n_both", none.alias("n_entity"), none.alias("n_term"), F.lit(0.0).alias("disclosure"))
+    else:
+        n_term = texts.select(F.explode(_terms(F.col("text"))).alias("term")).groupBy("term").agg(F.count("*").alias("n_term"))
+        judged = pairs.join(n_term, "term", "left").join(n_entity, "entity").where(F.col("n_entity") < total).withColumn("n_term", F.greatest("n_term", "n_both"))
+        pmi = F.log(F.lit(float(total)) * F.col("n_both") / F.col("n_term") / F.col("n_entity")) / F.log(F.lit(float(total)) / F.col("n_entity"))
+        terms = judged.select("entity", "term", "n_docs", "n_both", "n_entity", "n_term", pmi.alias("disclosure")).where(F.col("disclosure") >= spec.disclosure)
+    terms = stored(terms, "disclosing")
+    hit = by_entity.join(terms.select("entity", "term"), "entity").select("h", "term").distinct().join(by_term, ["h", "term"], "left_semi")
+    return Disclosure(terms, stored(hit.groupBy("h").agg(F.collect_set("term").alias("terms")), "terms-by-text"))
+
+
+def disclosing_terms(docs: DataFrame, spec: PiiSpec = PiiSpec()) -> DataFrame:
+    """(entity, term, n_docs, n_both, n_entity, n_term, disclosure): the terms that reach the threshold, from counts over all documents.
+
+    With N documents, n_entity, n_term and n_both of them with the entity, with the term, and with both, the disclosure is
+    log(N n_both / (n_term n_entity)) / log(N / n_entity); an entity in every document has nothing left to disclose. The term has to
+    stand outside of personal data in n_docs >= min_docs different texts with the entity; n_term counts it anywhere. Null texts
+    count as documents without anything. Without entities the result is empty.
+    """
+    return _disclosure(_texts(docs), spec).terms
+
+
+def all_spans(text: str | None, bad: Iterable[str] | None) -> list[tuple[int, int, str]]:
+    """Base spans and, outside of them, the places of the terms ``bad``, ordered."""
     base = base_spans(text)
-    extra = set()
-    if base and any(rules):
-        for a, b, kind in base:
-            name = entity_of(text, a, b, kind)
-            for rule in rules:
-                if (bad := rule.get(name)) is not None:
-                    extra.update((x, y, "term") for x, y, t in near_terms(text, a, b, base, spec) if t in bad)
+    if not (text and bad):
+        return base
+    bad, extra, ahead = frozenset(bad), [], 0
+    for m in _WORD.finditer(text):
+        while ahead < len(base) and base[ahead][1] <= m.start():
+            ahead += 1
+        if m.group().lower() in bad and all(m.end() <= x or y <= m.start() for x, y, _ in base[max(0, ahead - 4) : ahead + 4]):
+            extra.append((m.start(), m.end(), "term"))
     return sorted([*base, *extra], key=lambda x: (x[0], KINDS.index(x[2])))
 
 
@@ -185,20 +201,24 @@ def _joined(spans: list[tuple[int, int, str]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for a, b, k in spans)
 
 
-def find_personal_data(docs: DataFrame, spec: PiiSpec = PiiSpec(), block: int = 500_000) -> DataFrame:
+def _with_terms(docs: DataFrame, spec: PiiSpec) -> DataFrame:
+    """``docs``, whose column h is the digest of the text, and the disclosing terms of each text. Spark broadcasts the terms while they are
+    small by its own measure, and else deals both sides by digest."""
+    return docs.join(_disclosure(docs, spec).by_text.select(F.col("h").alias("_pii_h"), F.col("terms").alias("_pii_terms")), F.col("h") == F.col("_pii_h"), "left")
+
+
+def find_personal_data(docs: DataFrame, spec: PiiSpec = PiiSpec()) -> DataFrame:
     """Per row of ``docs`` (doc_id, text): doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans.
 
     Null and empty texts have no spans; rows that repeat an id are judged each by itself; other columns are ignored; an
     empty table gives an empty result.
     """
-    rules = _rules(disclosing_terms(docs, spec), block)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = [r.value for r in rules]
         for batch in batches:
             counts, digest, spans = [], [], []
-            for t in batch.column(1):
-                found = all_spans(t.as_py(), known, spec)
+            for t, bad in zip(batch.column(1), batch.column(2), strict=True):
+                found = all_spans(t.as_py(), bad.as_py())
                 base = [x for x in found if x[2] != "term"]
                 counts.append([sum(k == kind for _, _, k in base) for kind in KINDS[:4]])
                 digest.append(hashlib.sha256(_joined(base).encode()).hexdigest())
@@ -206,22 +226,24 @@ def find_personal_data(docs: DataFrame, spec: PiiSpec = PiiSpec(), block: int =
             cols = [pa.array([c[i] for c in counts], pa.int64()) for i in range(4)]
             yield pa.RecordBatch.from_arrays([batch.column(0), *cols, pa.array(digest, pa.string()), pa.array(spans, pa.string())], ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"])
 
-    return _texts(docs).mapInArrow(run, "doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, spans string")
+    rows = _with_terms(_texts(docs), spec).select("doc_id", "text", "_pii_terms")
+    return rows.mapInArrow(run, "doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, spans string")
 
 
-def sanitise(docs: DataFrame, spec: PiiSpec = PiiSpec(), mode: str = "generalise", block: int = 500_000) -> DataFrame:
+def sanitise(docs: DataFrame, spec: PiiSpec = PiiSpec(), mode: str = "generalise") -> DataFrame:
     """``docs`` with personal data and disclosing terms generalised (or removed) in ``text``; n_chars, where there is such
-    a column, follows; all rows, other columns and null texts stay as they are."""
+    a column, follows; all rows, other columns and null texts stay as they are; an empty table stays empty."""
     if mode not in ("generalise", "remove"):
         raise ValueError("mode is 'generalise' or 'remove'")
-    rules = _rules(disclosing_terms(docs, spec), block)
-    place = docs.columns.index("text")
+    digest, place = F.unhex(F.md5(F.col("text").cast("string").cast("binary"))), docs.columns.index("text")
+    bad = _disclosure(docs.select(F.col("text").cast("string").alias("text"), digest.alias("h")), spec).by_text.select(F.col("h").alias("_pii_h"), F.col("terms").alias("_pii_terms"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = [r.value for r in rules]
         for batch in batches:
-            clean = [t if t is None else sanitised(t, all_spans(t, known, spec), mode) for t in map(lambda x: x.as_py(), batch.column(place))]
-            yield batch.set_column(place, "text", pa.array(clean, pa.string()))
+            texts, terms = batch.column(place), batch.column(batch.num_columns - 1)
+            clean = [t.as_py() if t.as_py() is None else sanitised(t.as_py(), all_spans(t.as_py(), b.as_py()), mode) for t, b in zip(texts, terms, strict=True)]
+            own = batch.select(range(batch.num_columns - 1))
+            yield own.set_column(place, own.schema.field(place).name, pa.array(clean, pa.string()))
 
-    out = docs.mapInArrow(run, docs.schema)
+    out = docs.join(bad, digest == F.col("_pii_h"), "left").drop("_pii_h").mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

@@ -1,14 +1,17 @@
 """The operators on small tables with nulls, empty and long texts, repeated rows, extra columns, and empty tables."""
 
 import hashlib
+import math
+import re
 import zlib
+from collections import Counter
 
 from dupforge import _tokenizer_assets
 import pytest
 import tiktoken
 from pyspark.sql import functions as F
 
-from dupforge.llm import bpe, decontam, hamming, htmlcut, licenses, neardup, pii, quality, urlfilter, warc
+from dupforge.llm import bpe, decontam, hamming, htmlcut, licenses, neardup, pii, quality, queries, urlfilter, warc
 
 WORDS = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon".split()
 
@@ -69,19 +72,54 @@ def test_decontamination_in_blocks(spark):
     assert decontam.contamination(docs.limit(0), bench).collect() == [] and not any(r.contaminated for r in decontam.contamination(docs, bench.limit(0)).collect())
 
 
+def _brute_terms(texts, spec=pii.PiiSpec()):
+    """(entity, term) -> disclosure, counted in plain loops."""
+    words = re.compile(r"[^\W_]+")
+    entity_docs, n_t, n_e, both, seen = {}, Counter(), Counter(), Counter(), Counter()
+    for t in texts:
+        n_t.update({w.lower() for w in words.findall(t or "")})
+        if base := pii.base_spans(t):
+            entities, own = set(pii.entities_of(t, base)), {w.lower() for w in words.findall(pii.outside(t, base))}
+            n_e.update(entities)
+            both.update((e, w) for e in entities for w in own)
+            if t not in entity_docs:
+                entity_docs[t] = True
+                seen.update((e, w) for e in entities for w in own)
+    n = len(texts)
+    found = {(e, w): math.log(n * c / (n_t[w] * n_e[e])) / math.log(n / n_e[e]) for (e, w), c in both.items() if seen[e, w] >= spec.min_docs and n_e[e] < n}
+    return {k: round(v, 9) for k, v in found.items() if v >= spec.disclosure}
+
+
 def test_personal_data(spark):
-    leak = [(200 + i, f"note {i} codeword falcon {_text(i, 3)} ann@x.org then {_text(i + 50, 3)} end") for i in range(6)]
+    leak = [(200 + i, f"note {i} codeword falcon {_text(i, 300)} ann@x.org then {_text(i + 50, 3)} end of Falcon") for i in range(6)]
     other = [(300 + i, f"other {i} {_text(i, 4)} bob{i}@y.org more {_text(i + 70, 4)}") for i in range(30)]
-    docs = _documents(spark, [*leak, *other, (201, leak[1][1])])
+    docs = _documents(spark, [*leak, *other, (201, leak[1][1]), (400, "the falcon of another text"), (401, "+"), (402, f"{'w' * 400} codeword ann@x.org")])
     got = {r.doc_id: r for r in pii.find_personal_data(docs).collect()}
     assert got[200].n_email == 1 and got[22].spans == "" and got[22].base_sha256 == hashlib.sha256(b"").hexdigest()
-    terms = {(r.entity, r.term) for r in pii.disclosing_terms(docs).collect()}
-    assert ("email:ann@x.org", "falcon") in terms and ("email:ann@x.org", "codeword") in terms
+    terms = {(r.entity, r.term): round(r.disclosure, 9) for r in pii.disclosing_terms(docs).collect()}
+    assert terms == _brute_terms([r.text for r in docs.collect()])
+    assert ("email:ann@x.org", "falcon") in terms and ("email group:x.org", "codeword") in terms
     assert not any(e.startswith("email:bob") for e, _ in terms)
-    assert "term:" in got[200].spans and "term:" not in got[300].spans
+    assert got[200].spans.count("term:") >= 3 and got[400].spans == ""
     clean = {r.doc_id: r for r in pii.sanitise(docs).collect()}
-    assert "ann@x.org" not in clean[200].text and "falcon" not in clean[200].text and clean[200].n_chars == len(clean[200].text) and clean[22].text is None
-    assert pii.find_personal_data(docs.limit(0)).collect() == []
+    assert "ann@x.org" not in clean[200].text and "alcon" not in clean[200].text and clean[200].n_chars == len(clean[200].text) and clean[22].text is None
+    assert "codeword" not in clean[402].text and clean[400].text == "the falcon of another text"
+    assert set(clean) == set(got) and pii.sanitise(docs).columns == docs.columns and pii.sanitise(docs).count() == docs.count()
+    assert pii.find_personal_data(docs.limit(0)).collect() == [] and pii.sanitise(docs.limit(0)).collect() == []
+
+
+def test_terms_of_the_given_documents(spark):
+    """The whole query at sf0.1, where some terms disclose (at sf0.01 none does), against plain loops: every span outside of the patterns."""
+    rows = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text").collect()
+    want = _brute_terms([r.text for r in rows])
+    assert len(want) >= 5
+    spans = {r.doc_id: r.spans for r in queries.queries()["op6_pii_sanitise"](spark, "/root/testdata/sf0.1").collect()}
+    for r in rows:
+        base = pii.base_spans(r.text)
+        bad = {w for e, w in want if e in pii.entities_of(r.text, base)} if base else set()
+        places = {(m.start(), m.end()) for m in re.finditer(r"[^\W_]+", r.text or "") if m.group().lower() in bad and all(m.end() <= a or b <= m.start() for a, b, _ in base)}
+        assert {tuple(map(int, x.split(":")[1:])) for x in spans[r.doc_id].split(",") if x.startswith("term:")} == places
+    assert any("term:" in x for x in spans.values())
 
 
 def test_tokens(spark):
