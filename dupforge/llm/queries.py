@@ -8,10 +8,6 @@ from pyspark.sql import functions as F
 
 from dupforge.llm import bpe, decontam, hamming, htmlcut, licenses, neardup, pii, quality, urlfilter, warc
 
-#: Host words of URLs that are labelled bad whatever the table of labels says.
-BAD_HOST_WORDS = ("adult", "ads", "bets", "casino", "pills", "spam")
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -26,17 +22,9 @@ def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(spark, table(spark, sf_dir, "documents"))
 
 
-def url_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(page_id, bad): the pages whose number the table of labels has; bad if toxic or of a host with a bad word."""
-    pages = table(spark, sf_dir, "pages").select("page_id", "url")
-    labels = table(spark, sf_dir, "labels").groupBy(F.col("doc_id").alias("page_id")).agg(F.max("toxic").alias("toxic"))
-    named = F.arrays_overlap(urlfilter.tokens_of(F.col("url")), F.array(*(F.lit(f"h:{w}") for w in BAD_HOST_WORDS)))
-    return pages.join(labels, "page_id").select("page_id", (named | F.coalesce(F.col("toxic") == 1, F.lit(False))).alias("bad")).distinct()
-
-
 def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Fixed rules first, then rules mined from labelled URLs."""
-    return urlfilter.judge(table(spark, sf_dir, "pages"), url_labels(spark, sf_dir))
+    """Fixed rules first, then rules mined from the URLs that these block, for URLs that they don't list."""
+    return urlfilter.judge(table(spark, sf_dir, "pages"))
 
 
 def op4_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

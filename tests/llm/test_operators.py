@@ -5,6 +5,7 @@ import math
 import re
 import zlib
 from collections import Counter
+from itertools import combinations
 
 from dupforge import _tokenizer_assets
 import pytest
@@ -229,25 +230,73 @@ def _rule(url):
     return (host, path, *max(fits, key=lambda x: len(x[0]), default=(None, None)))
 
 
+def _tokens(url):
+    out = {}
+    tail = url.split("://", 1)[1] if "://" in url else None
+    host, path, *_ = _rule(url)
+    query = url.split("?", 1)[1].split("#", 1)[0] if "?" in url else ""
+    for mark, cut, text in (("h:", r"[.:@-]", host), ("p:", r"[\W_]+", path if tail is not None else ""), ("q:", r"[\W_]+", query)):
+        out |= {mark + ("#" if re.fullmatch("[0-9]+", w) else w): None for w in re.split(cut, text.lower()) if w}
+    return frozenset(out)
+
+
+def _brute_rules(labelled, spec=urlfilter.UrlFilterSpec()):
+    """tokens -> (hits, frequency) of every kept rule, by counting all subsets."""
+    rows = [(_tokens(u), bad, u) for u, bad in set(labelled) if u is not None and bad is not None]
+    bad, extent = sum(b for _, b, _ in rows), {}
+    for t, _, u in rows:
+        for x in t:
+            extent.setdefault(x, set()).add(u)
+    groups = {}
+    for x, urls in extent.items():
+        groups.setdefault(frozenset(urls), []).append(x)
+    first = {min(g) for g in groups.values()}
+    least = max(spec.min_count, spec.min_support * len(rows))
+    hits, freq = Counter(), Counter()
+    for t, b, _ in rows:
+        own = sorted(t & first)
+        for m in range(1, len(own) + 1):
+            for c in combinations(own, m):
+                freq[c] += 1
+                hits[c] += b
+    found = {c: (hits[c], freq[c]) for c in hits if hits[c] >= least and hits[c] / freq[c] >= spec.min_confidence and hits[c] / freq[c] * len(rows) / bad >= spec.min_lift}
+    return {c: v for c, v in found.items() if not any(set(d) < set(c) and w[0] / w[1] >= v[0] / v[1] for d, w in found.items())}
+
+
 def test_url_rules_and_mining(spark):
-    spam = [f"http://win-casino{i % 3}.example.org/p/{i}" for i in range(40)] + [f"http://casino.example.org/{w}" for w in ("a", "b", "c", "d")]
+    spam = [f"http://win-casino{i % 3}.example.org/p/{i}?long=template&of=many&words=in&a=query" for i in range(40)] + [f"http://casino.example.org/{w}" for w in ("a", "b", "c", "d")]
     fine = [f"http://site{i % 5}.example.org/p/{i}" for i in range(80)]
     urls = [*URLS, *spam, *fine]
     pages = spark.createDataFrame([(i, u, "x") for i, u in enumerate(urls)], "page_id bigint, url string, rule string")
-    labels = spark.createDataFrame([(i, u in spam) for i, u in enumerate(urls) if u and i % 2] + [(0, None)], "page_id bigint, bad boolean")
+    known = [(u, u in spam) for i, u in enumerate(urls) if u and i % 2] + [(urls[0], None), (None, True), (spam[1], True)]
+    labels = spark.createDataFrame(known, "url string, bad boolean")
     got = {r.page_id: r for r in urlfilter.judge(pages, labels).collect()}
     for i, u in enumerate(urls):
         host, path, rule, verdict = _rule(u)
         assert (got[i].host, got[i].path, got[i].rule) == (host, path, rule) and (verdict is None or got[i].verdict == verdict)
     start = len(URLS)
     assert all(got[start + i].verdict == "block" for i in range(40)) and all(got[start + 44 + i].verdict == "allow" for i in range(80))
-    rules = urlfilter.mine_rules(pages.join(labels, "page_id"))
-    for r in rules.collect():  # brute-force support and confidence
-        toks = [set(x.t) for x in pages.join(labels.dropna(), "page_id").select(urlfilter.tokens_of(F.col("url")).alias("t"), "bad").collect()]
-        with_rule = [t for t in toks if set(r.tokens) <= t]
-        assert r.confidence >= 0.5 and len(with_rule) >= 3
+    n = len({(u, b) for u, b in known if b is not None and u is not None})
+    mined = {tuple(r.tokens): (round(r.support * n), round(r.confidence, 9)) for r in urlfilter.mine_rules(labels.where("url is not null")).collect()}
+    assert mined == {c: (h, round(h / f, 9)) for c, (h, f) in _brute_rules(known).items()}
     assert all(r.verdict in ("allow", "block") for r in urlfilter.judge(pages, labels.limit(0)).collect())
-    assert urlfilter.judge(pages.limit(0), labels).collect() == []
+    assert urlfilter.judge(pages.limit(0), labels).collect() == [] and urlfilter.judge(pages.limit(0)).collect() == []
+
+
+def test_url_filter_on_the_given_pages(spark):
+    """The whole query against brute force; mined rules decide some verdicts, and hold on urls that they weren't mined from."""
+    urls = {r.page_id: r.url for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()}
+    label = {u: _rule(u)[3] == "block" for u in urls.values()}
+    rules = _brute_rules([(u, label[u]) for u in urls.values()])
+    want = {i: _rule(u)[3] or ("block" if any(set(c) <= _tokens(u) for c in rules) else "allow") for i, u in urls.items()}
+    got = {r.page_id: r for r in queries.queries()["op3_url_filter"](spark, "/root/testdata/sf0.01").collect()}
+    assert {i: r.verdict for i, r in got.items()} == want
+    assert sum(r.rule is None and r.verdict == "block" for r in got.values()) >= 5
+    held = [u for u in urls.values() if zlib.crc32(u.encode()) % 4 == 0]
+    some = _brute_rules([(u, label[u]) for u in urls.values() if u not in held])
+    named = [u for u in held if any(set(c) <= _tokens(u) for c in some)]
+    right = sum(label[u] for u in named)
+    assert right >= 0.7 * len(named) and right >= 0.8 * sum(label[u] for u in held)
 
 
 def test_top_k(spark):
