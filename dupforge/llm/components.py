@@ -1,8 +1,9 @@
 """Connected components of an undirected edge table by alternating star contractions.
 
 Each round hooks every vertex to the smallest vertex it can see: first among its larger neighbours, then among
-its smaller ones. Both halves are a map-side-combined ``min`` and a join that AQE can split, so one vertex
-with a third of all edges never lands in a single task. Rounds grow with the logarithm of the longest path.
+its smaller ones. Both halves are a map-side-combined ``min`` and a join. The edges of one vertex meet in one partition of
+that join until the partition is larger than AQE's skew threshold; then AQE splits it, so a vertex with a third of all edges
+is dealt over several tasks. Rounds grow with the logarithm of the longest path.
 """
 
 from __future__ import annotations

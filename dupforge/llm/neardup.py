@@ -9,14 +9,16 @@ of 4 MinHash values, and 128 one-bit MinHash values. From there on only these na
 3. a proposed pair is tested on batches of 32 signature bits; it is dropped as soon as the posterior probability
    that its similarity reaches the threshold falls below ``miss``;
 4. survivors are verified exactly on the full shingle sets of the texts;
-5. buckets whose members are still in different components go on until no link that would join two components can be
-   missing: small ones propose all pairs across components (a bounded number per member); large ones form families
-   that are cut into blocks, and each pair of blocks is verified exactly inside one task, which returns only links that
-   join components. A family of any size thus makes no more rows than its members times its blocks.
+5. buckets whose members are still in different components take more hubs, the smallest members of their largest
+   components, until that finds no more links;
+6. what is still open is finished without loss: every pair across components takes the same test (small buckets in a
+   join, larger ones cut into blocks of which each pair is one task over signature bits), and only survivors move on to
+   the exact verification.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 from fractions import Fraction
@@ -24,7 +26,7 @@ from fractions import Fraction
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dupforge.llm.components import connected_components
@@ -40,7 +42,8 @@ class NearDupSpec:
 
     A pair at exactly the threshold 0.8 misses all 32 bands of 4 with probability 5e-8. miss: posterior
     probability of reaching the threshold under which a pair is pruned. small_bucket: members up to which an open bucket
-    proposes pairs. block: documents of a family that meet another block in one task.
+    proposes pairs in a join. hubs: components of an open bucket whose smallest members become
+    hubs in one round. block: members of a larger bucket that meet another block in one task.
     """
 
     shingle: int = 5
@@ -50,7 +53,8 @@ class NearDupSpec:
     miss: float = 1e-7
     batch_bits: int = 32
     small_bucket: int = 8
-    block: int = 256
+    hubs: int = 4
+    block: int = 4096
 
 
 class WordHashes(dict):
@@ -120,7 +124,7 @@ def least_matches(spec: NearDupSpec) -> list[tuple[int, int]]:
 
 
 def signatures(docs: DataFrame, spec: NearDupSpec) -> DataFrame:
-    """doc_id, n, k0, k1 (digest of the set), s0.. (signature bits), bands."""
+    """doc_id, t (digest of the text, which tells apart the texts of a repeated id), n, k0, k1 (digest of the set), s0.. (signature bits), bands."""
     size, n_words = spec.rows * spec.bands, spec.rows * spec.bands // 64
     k, rows, bands = spec.shingle, spec.rows, spec.bands
 
@@ -131,7 +135,7 @@ def signatures(docs: DataFrame, spec: NearDupSpec) -> DataFrame:
         for batch in batches:
             ids = batch.column(0)
             for at in range(0, len(ids), 2000):
-                texts = batch.column(1).slice(at, 2000)
+                texts = batch.column(2).slice(at, 2000)
                 m = len(texts)
                 n, key = np.zeros(m, np.int64), np.zeros((m, 2), np.uint64)
                 bits, band = np.zeros((m, n_words), np.uint64), np.zeros((m, bands), np.uint64)
@@ -148,15 +152,18 @@ def signatures(docs: DataFrame, spec: NearDupSpec) -> DataFrame:
                     for r in range(rows):
                         b = (b ^ (b >> np.uint64(30)) ^ low[r::rows]) * _MIX_A
                     band[i] = b ^ (b >> np.uint64(31))
-                cols = [ids.slice(at, 2000), pa.array(n), pa.array(key[:, 0].view(np.int64)), pa.array(key[:, 1].view(np.int64))]
+                cols = [ids.slice(at, 2000), batch.column(1).slice(at, 2000), pa.array(n), pa.array(key[:, 0].view(np.int64)), pa.array(key[:, 1].view(np.int64))]
                 cols += [pa.array(bits[:, j].copy().view(np.int64)) for j in range(n_words)]
                 cols.append(pa.ListArray.from_arrays(pa.array(np.arange(m + 1, dtype=np.int32) * bands), pa.array(band.reshape(-1).view(np.int64))))
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n", "k0", "k1", *(f"s{j}" for j in range(n_words)), "bands"])
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "t", "n", "k0", "k1", *(f"s{j}" for j in range(n_words)), "bands"])
 
     bits = ", ".join(f"s{j} bigint" for j in range(n_words))
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(
-        run, f"doc_id bigint, n bigint, k0 bigint, k1 bigint, {bits}, bands array<bigint>"
-    )
+    return _texts(docs).mapInArrow(run, f"doc_id bigint, t bigint, n bigint, k0 bigint, k1 bigint, {bits}, bands array<bigint>")
+
+
+def _texts(docs: DataFrame) -> DataFrame:
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("t"), text.alias("text"))
 
 
 def _survives(spec: NearDupSpec, a: str, b: str):
@@ -173,79 +180,61 @@ def _survives(spec: NearDupSpec, a: str, b: str):
 
 
 def _exact(pairs: DataFrame, texts: DataFrame, spec: NearDupSpec) -> DataFrame:
-    """Pairs (a, b) whose full shingle sets reach the threshold."""
+    """Pairs (a, b) of (doc_id, t) whose full shingle sets reach the threshold -> (a, b) of doc_id."""
     k, num, den = spec.shingle, spec.threshold.numerator, spec.threshold.denominator
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, left = None, set()
         for batch in batches:
             keep = []
-            for a, ta, tb in zip(batch.column(0).to_pylist(), batch.column(2), batch.column(3), strict=True):
-                if a != last:
-                    last, left = a, shingle_set(ta.as_py(), k)
+            for a, t, ta, tb in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3), batch.column(4), strict=True):
+                if (a, t) != last:
+                    last, left = (a, t), shingle_set(ta.as_py(), k)
                 right = shingle_set(tb.as_py(), k)
                 both = len(left & right)
                 keep.append(both > 0 and den * both >= num * (len(left) + len(right) - both))
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
 
-    with_b = pairs.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
-    both = with_b.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").select("a", "b", "ta", "tb")
-    return both.mapInArrow(run, "a bigint, b bigint")
+    with_b = pairs.join(texts.select(F.col("rep").alias("b"), F.col("text").alias("tb")), "b")
+    both = with_b.join(texts.select(F.col("rep").alias("a"), F.col("text").alias("ta")), "a")
+    return both.select(F.col("a.doc_id").alias("a"), F.col("b.doc_id").alias("b"), F.col("a.t").alias("t"), "ta", "tb").mapInArrow(run, "a bigint, b bigint")
 
 
-def _block_links(rows: DataFrame, spec: NearDupSpec) -> DataFrame:
-    """(family, doc_id, root, text) -> links (a, b) that join roots, by exact comparison of all pairs across roots."""
-    k, num, den = spec.shingle, spec.threshold.numerator, spec.threshold.denominator
-
-    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = WordHashes()
-        for batch in batches:
-            h = [shingle_hashes(words_of(t.as_py()), k, known).view(np.int64) for t in batch.column(3)]
-            ends = np.r_[0, np.cumsum([len(x) for x in h])].astype(np.int32)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int64), *h])))], ["family", "doc_id", "root", "h"])
+def _block_pairs(members: DataFrame, spec: NearDupSpec) -> DataFrame:
+    """(bucket, rep, root, size, n, signature bits) -> pairs (a, b) across roots that survive the sequential test."""
+    bits, least = [f"s{j}" for j in range(spec.rows * spec.bands // 64)], least_matches(spec)
+    num, den = spec.threshold.numerator, spec.threshold.denominator
 
     def compare(group: pa.Table) -> pa.Table:
-        ids, roots = group.column("doc_id").to_pylist(), group.column("root").to_pylist()
-        h = group.column("h").combine_chunks()
-        return _joining(ids, roots, h.flatten().to_numpy(), h.value_lengths().to_numpy(), num, den)
-
-    hashed = rows.select("family", "doc_id", "root", "text").mapInArrow(sets, "family bigint, doc_id bigint, root bigint, h array<bigint>")
-    blocks = rows.groupBy("family").agg(F.ceil(F.count("*") / spec.block).cast("int").alias("blocks"))
-    own = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
-    placed = hashed.join(blocks, "family").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = placed.select("family", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "root", "h")
-    return dealt.groupBy("family", "i", "j").applyInArrow(compare, "a bigint, b bigint")
-
-
-def _joining(ids: list, roots: list, flat: np.ndarray, size: np.ndarray, num: int, den: int) -> pa.Table:
-    """Links between documents of different roots, as few as join them."""
-    n, doc = len(ids), np.repeat(np.arange(len(ids)), size)
-    _, column, count = np.unique(flat, return_inverse=True, return_counts=True)
-    shared = count[column] > 1
-    doc, column = doc[shared], np.unique(column[shared], return_inverse=True)[1]
-    order = np.argsort(column, kind="stable")
-    doc, column, both = doc[order], column[order], np.zeros((n, n), np.int64)
-    for start in range(0, int(column.max(initial=-1)) + 1, 4096):
-        lo, hi = np.searchsorted(column, [start, start + 4096])
-        part = np.zeros((n, 4096), np.float32)
-        part[doc[lo:hi], column[lo:hi] - start] = 1
-        both += np.rint(part @ part.T).astype(np.int64)
-    union = size[:, None] + size[None, :] - both
-    kin = {r: r for r in roots}
-
-    def top(x: int) -> int:
-        while kin[x] != x:
-            kin[x] = x = kin[kin[x]]
-        return x
-
-    out: list[tuple[int, int]] = []
-    for x, y in zip(*np.nonzero(np.triu((both > 0) & (den * both >= num * union), 1)), strict=True):
-        a, b = top(roots[x]), top(roots[y])
-        if a != b:
-            kin[max(a, b)] = min(a, b)
-            out.append((min(ids[x], ids[y]), max(ids[x], ids[y])))
-    return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
+        ids, texts, roots, n = (group.column(c).to_numpy() for c in ("id", "t", "root", "n"))
+        own, i, j = group.column("own").to_numpy(), group.column("i")[0].as_py(), group.column("j")[0].as_py()
+        words = np.stack([group.column(c).to_numpy().view(np.uint64) for c in bits])
+        left, right = np.nonzero(own == i)[0], np.nonzero(own == j)[0]
+        found = []
+        for at in range(0, len(left), 256):
+            x = left[at : at + 256]
+            go = (roots[x][:, None] != roots[right]) & (np.minimum(n[x][:, None], n[right]) * den >= np.maximum(n[x][:, None], n[right]) * num)
+            p, q = np.nonzero(go)
+            p, q = x[p], right[q]
+            if i == j:
+                p, q = p[p < q], q[p < q]
+            differ, seen = np.zeros(len(p), np.int64), 0
+            for bound, enough in least:
+                part = words[seen // 64, p] ^ words[seen // 64, q]
+                differ += np.bitwise_count((part >> np.uint64(seen % 64)) & np.uint64((1 << (bound - seen)) - 1))
+                keep, seen = differ <= bound - enough, bound
+                p, q, differ = p[keep], q[keep], differ[keep]
+            found.append((p, q))
+        p, q = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 2
+        return pa.table({"x": ids[p], "xt": texts[p], "y": ids[q], "yt": texts[q]}, pa.schema([(c, pa.int64()) for c in ("x", "xt", "y", "yt")]))
+
+    blocks = F.ceil(F.col("size") / spec.block).cast("int")
+    placed = members.select("bucket", F.col("rep.doc_id").alias("id"), F.col("rep.t").alias("t"), "root", "n", *bits, blocks.alias("blocks"), F.pmod(F.xxhash64("rep"), blocks).cast("int").alias("own"))
+    dealt = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("*", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+    pairs = dealt.groupBy("bucket", "i", "j").applyInArrow(compare, "x bigint, xt bigint, y bigint, yt bigint")
+    x, y = F.struct(F.col("x").alias("doc_id"), F.col("xt").alias("t")), F.struct(F.col("y").alias("doc_id"), F.col("yt").alias("t"))
+    return pairs.select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
 
 
 def near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec()) -> DataFrame:
@@ -254,46 +243,62 @@ def near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec()) -> DataF
     class_id: smallest doc_id with an equal shingle set; component_id: smallest doc_id that links of at least the
     threshold reach; kept: doc_id = component_id. Null, empty or blank texts have no shingles and are linked with
     nothing: each is its own component. Rows with a null doc_id keep a null component and are not kept. Rows that
-    repeat an id are judged each by its own text. An empty table gives an empty result; other columns are ignored.
+    repeat an id are one document: each row is compared by its own text and has its own n_shingles and class_id, and what
+    any of them is linked with belongs to the id's component. An empty table gives an empty result; other columns are ignored.
     """
     bits = [f"s{j}" for j in range(spec.rows * spec.bands // 64)]
     sig = stored(signatures(docs, spec), "signatures")
+    key = F.struct("doc_id", "t")
     named = sig.where("n > 0 and doc_id is not null")
-    classes = stored(named.groupBy("n", "k0", "k1").agg(F.min("doc_id").alias("rep")), "classes")
-    reps = stored(
-        named.join(classes.withColumnRenamed("rep", "doc_id"), ["doc_id", "n", "k0", "k1"]).dropDuplicates(["doc_id", "k0", "k1"]).select(F.col("doc_id").alias("rep"), "n", *bits, "bands"),
-        "representatives",
-    )
+    classes = stored(named.groupBy("n", "k0", "k1").agg(F.min(key).alias("rep")), "classes")
+    own = named.select(key.alias("rep"), "n", "k0", "k1", *bits, "bands").join(classes, ["rep", "n", "k0", "k1"])
+    reps = stored(own.dropDuplicates(["rep"]).select("rep", "n", *bits, "bands"), "representatives")
     placed = reps.select(F.explode("bands").alias("bucket"), "rep")
-    hubs = placed.groupBy("bucket").agg(F.min("rep").alias("hub"), F.count("*").alias("members")).where("members > 1").drop("members")
+    hubs = placed.groupBy("bucket").agg(F.min("rep").alias("hub"), F.count("*").alias("size")).where("size > 1")
     members = stored(placed.join(hubs, "bucket"), "members")
     sketch = reps.select("rep", "n", *bits)
-    wanted = members.select(F.col("rep").alias("doc_id")).distinct()
-    texts = stored(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text")), "texts")
+    wanted = members.select("rep").distinct()
+    texts = stored(_texts(docs).select(key.alias("rep"), "text").join(wanted, "rep").dropDuplicates(["rep"]), "texts")
 
-    def verified(pairs: DataFrame) -> DataFrame:
+    def verified(pairs: DataFrame, tested: bool = False) -> DataFrame:
         """(a, b) proposals -> links."""
-        p = pairs.alias("p").join(sketch.alias("x"), F.expr("x.rep = p.a")).join(sketch.alias("y"), F.expr("y.rep = p.b"))
-        return stored(_exact(p.where(_survives(spec, "x", "y")).select("p.a", "p.b"), texts, spec), "links")
-
+        if not tested:
+            p = pairs.alias("p").join(sketch.alias("x"), F.expr("x.rep = p.a")).join(sketch.alias("y"), F.expr("y.rep = p.b"))
+            pairs = p.where(_survives(spec, "x", "y")).select("p.a", "p.b")
+        return stored(_exact(pairs, texts, spec), "links")
+
+    def still_open() -> DataFrame:
+        """(bucket, rep, root, size) of buckets whose members are in different components."""
+        now = members.join(roots.select(F.col("node").alias("doc_id"), "root"), F.expr("rep.doc_id = doc_id"), "left").select("bucket", "rep", "size", F.coalesce("root", "rep.doc_id").alias("root"))
+        torn = now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
+        return stored(now.join(torn, "bucket"), "open-buckets")
+
+    def joined(more: DataFrame) -> DataFrame:
+        return stored(connected_components(more.union(roots.select(F.col("node").alias("a"), F.col("root").alias("b")))), "roots")
+
+    # One id is one document: rows that repeat it with other texts hold their classes together.
+    several = named.groupBy("doc_id").agg(F.min("t").alias("lo"), F.max("t").alias("hi")).where("lo <> hi").select("doc_id")
+    same_id = named.join(several, "doc_id").join(classes, ["n", "k0", "k1"]).select(F.col("rep.doc_id").alias("a"), F.col("doc_id").alias("b"))
     links = verified(members.where("rep <> hub").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct())
-    roots = stored(connected_components(links), "roots")
-
-    now = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", F.coalesce("root", "rep").alias("root"))
-    open_ = now.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("rep").alias("hub"), F.count("*").alias("size")).where("lo <> hi").select("bucket", "hub", "size")
-    rest = stored(now.join(open_, "bucket"), "open-buckets")
+    roots = stored(connected_components(links.union(same_id)), "roots")
+    rest = still_open()
+    while not (large := rest.where(F.col("size") > spec.small_bucket)).isEmpty():
+        by_root = large.groupBy("bucket", "root").agg(F.min("rep").alias("hub"), F.count("*").alias("weight"))
+        first = by_root.withColumn("rank", F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("weight"), "root"))).where(F.col("rank") <= spec.hubs)
+        across = large.alias("x").join(first.alias("h"), F.expr("x.bucket = h.bucket and x.root <> h.root"))
+        more = verified(across.select(F.least("x.rep", "h.hub").alias("a"), F.greatest("x.rep", "h.hub").alias("b")).distinct())
+        if more.isEmpty():
+            break
+        roots = joined(more)
+        rest = still_open()
     if not rest.isEmpty():
-        small = rest.where(F.col("size") <= spec.small_bucket)
+        small, large = rest.where(F.col("size") <= spec.small_bucket), rest.where(F.col("size") > spec.small_bucket)
         across = small.alias("x").join(small.alias("y"), F.expr("x.bucket = y.bucket and x.root < y.root"))
         more = verified(across.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct())
-        large = rest.where(F.col("size") > spec.small_bucket)
-        if not large.isEmpty():
-            family = connected_components(large.select(F.col("hub").alias("a"), F.col("rep").alias("b")))
-            kin = family.select(F.col("node").alias("doc_id"), F.col("root").alias("family")).join(large.select(F.col("rep").alias("doc_id"), "root").distinct(), "doc_id")
-            more = more.union(stored(_block_links(kin.join(texts, "doc_id"), spec), "links"))
+        more = more.union(verified(_block_pairs(large.join(sketch, "rep"), spec).distinct(), tested=True))
         if not more.isEmpty():
-            roots = connected_components(more.union(roots.select(F.col("node").alias("a"), F.col("root").alias("b"))))
-    whole = classes.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("n", "k0", "k1", F.col("rep").alias("class_id"), F.coalesce("root", "rep").alias("component_id"))
+            roots = joined(more)
+    whole = classes.select("n", "k0", "k1", F.col("rep.doc_id").alias("class_id")).join(roots.withColumnRenamed("node", "class_id"), "class_id", "left").select("n", "k0", "k1", "class_id", F.coalesce("root", "class_id").alias("component_id"))
     out = sig.select("doc_id", "n", "k0", "k1").join(whole, ["n", "k0", "k1"], "left")
     class_id = F.when(F.col("doc_id").isNotNull(), F.coalesce("class_id", "doc_id"))
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
@@ -305,5 +310,6 @@ def without_near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec())
 
     Rows with a null doc_id can't be named as copies and stay.
     """
-    gone = near_duplicates(docs, spec).where("not kept and doc_id is not null").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    mark = "_near_duplicate_" + uuid.uuid4().hex
+    gone = near_duplicates(docs, spec).where("not kept and doc_id is not null").select(F.col("doc_id").alias(mark)).distinct()
+    return docs.join(gone, F.col("doc_id").cast("long") == F.col(mark), "left_anti")

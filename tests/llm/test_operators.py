@@ -47,13 +47,42 @@ def _brute(rows, k):
 @pytest.mark.parametrize("k", [4, 5])
 def test_near_duplicates(spark, k):
     docs = _documents(spark)
-    got = neardup.near_duplicates(docs, neardup.NearDupSpec(shingle=k, small_bucket=2, block=4)).collect()
     rows = [(r.doc_id, r.text) for r in docs.collect()]
-    assert sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got), key=str) == _brute(rows, k)
+    for spec in (neardup.NearDupSpec(shingle=k, small_bucket=2, hubs=1, block=4), neardup.NearDupSpec(shingle=k)):
+        got = neardup.near_duplicates(docs, spec).collect()
+        assert sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got), key=str) == _brute(rows, k)
+
+
+def test_repeated_ids_with_different_texts(spark):
+    a, b = _text(3, 60), _text(11, 60)
+    near = b.rsplit(" ", 1)[0] + " other"
+    docs = spark.createDataFrame([(1, a), (1, b), (2, near), (3, a), (5, a), (5, _text(17, 60)), (6, _text(17, 60) + " more"), (8, None), (7, b)], "doc_id bigint, text string")
+    got = neardup.near_duplicates(docs, neardup.NearDupSpec(shingle=4)).collect()
+    assert sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got), key=str) == _brute([(r.doc_id, r.text) for r in docs.collect()], 4)
+    assert {r.doc_id: r.component_id for r in got} == {8: 8} | dict.fromkeys((1, 2, 3, 5, 6, 7), 1)
+
+
+def test_large_open_buckets(spark):
+    """Band buckets of many chains and strangers, where hubs alone would lose links."""
+    def drift(seed, steps):
+        words = _text(seed, 60).split()
+        for i in range(steps):
+            yield " ".join(words)
+            for j in range(2):
+                words[(7 * i + 29 * j) % 60] = f"d{seed}x{i}y{j}"
+
+    texts = [t for seed in (1, 4, 9) for t in drift(seed, 25)]
+    order = sorted(range(len(texts)), key=lambda i: (i * 37) % 75)
+    docs = spark.createDataFrame([(i, texts[j]) for i, j in enumerate(order)], "doc_id bigint, text string")
+    spec = neardup.NearDupSpec(shingle=4, rows=1, bands=64, small_bucket=1, hubs=1, block=16)
+    got = neardup.near_duplicates(docs, spec).collect()
+    assert sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got), key=str) == _brute([(r.doc_id, r.text) for r in docs.collect()], 4)
 
 
 def test_near_duplicates_of_nothing(spark):
     assert neardup.near_duplicates(_documents(spark).limit(0)).collect() == []
+    clash = neardup.without_near_duplicates(_documents(spark).withColumn("_gone", F.lit(1)).withColumn("rep", F.lit(1)).withColumn("a", F.lit(1)))
+    assert "_gone" in clash.columns and clash.where("doc_id = 21").isEmpty()
     kept = neardup.without_near_duplicates(_documents(spark))
     assert kept.columns == _documents(spark).columns and kept.where("doc_id = 21").isEmpty() and not kept.where("doc_id is null").isEmpty()
 
