@@ -9,11 +9,11 @@ of 4 MinHash values, and 128 one-bit MinHash values. From there on only these na
 3. a proposed pair is tested on batches of 32 signature bits; it is dropped as soon as the posterior probability
    that its similarity reaches the threshold falls below ``miss``;
 4. survivors are verified exactly on the full shingle sets of the texts;
-5. buckets whose members are still in different components take more hubs, the smallest members of their largest
-   components, until that finds no more links;
-6. what is still open is finished without loss: every pair across components takes the same test (small buckets in a
-   join, larger ones cut into blocks of which each pair is one task over signature bits), and only survivors move on to
-   the exact verification.
+5. buckets whose members are still in different components go on until no link that would join two components can be
+   missing: small ones propose all pairs across components (a bounded number per member); large ones form families
+   that are cut into blocks, and each pair of blocks takes the same test and then the count of common shingles inside one
+   task, which returns only links that join components; these are confirmed on the full sets as all others. A family of
+   any size thus makes no more rows than its members times its blocks.
 """
 
 from __future__ import annotations
@@ -26,7 +26,7 @@ from fractions import Fraction
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dupforge.llm.components import connected_components
@@ -42,8 +42,7 @@ class NearDupSpec:
 
     A pair at exactly the threshold 0.8 misses all 32 bands of 4 with probability 5e-8. miss: posterior
     probability of reaching the threshold under which a pair is pruned. small_bucket: members up to which an open bucket
-    proposes pairs in a join. hubs: components of an open bucket whose smallest members become
-    hubs in one round. block: members of a larger bucket that meet another block in one task.
+    proposes pairs in a join. block: documents of a family that meet another block in one task.
     """
 
     shingle: int = 5
@@ -53,8 +52,7 @@ class NearDupSpec:
     miss: float = 1e-7
     batch_bits: int = 32
     small_bucket: int = 8
-    hubs: int = 4
-    block: int = 4096
+    block: int = 384
 
 
 class WordHashes(dict):
@@ -201,38 +199,82 @@ def _exact(pairs: DataFrame, texts: DataFrame, spec: NearDupSpec) -> DataFrame:
     return both.select(F.col("a.doc_id").alias("a"), F.col("b.doc_id").alias("b"), F.col("a.t").alias("t"), "ta", "tb").mapInArrow(run, "a bigint, b bigint")
 
 
-def _block_pairs(members: DataFrame, spec: NearDupSpec) -> DataFrame:
-    """(bucket, rep, root, size, n, signature bits) -> pairs (a, b) across roots that survive the sequential test."""
-    bits, least = [f"s{j}" for j in range(spec.rows * spec.bands // 64)], least_matches(spec)
+def _possible(n: np.ndarray, words: np.ndarray, roots: np.ndarray, left: np.ndarray, right: np.ndarray, spec: NearDupSpec) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of ``left`` and ``right`` rows across roots that sizes and the sequential test on signature bits leave."""
     num, den = spec.threshold.numerator, spec.threshold.denominator
-
-    def compare(group: pa.Table) -> pa.Table:
-        ids, texts, roots, n = (group.column(c).to_numpy() for c in ("id", "t", "root", "n"))
-        own, i, j = group.column("own").to_numpy(), group.column("i")[0].as_py(), group.column("j")[0].as_py()
-        words = np.stack([group.column(c).to_numpy().view(np.uint64) for c in bits])
-        left, right = np.nonzero(own == i)[0], np.nonzero(own == j)[0]
-        found = []
-        for at in range(0, len(left), 256):
-            x = left[at : at + 256]
-            go = (roots[x][:, None] != roots[right]) & (np.minimum(n[x][:, None], n[right]) * den >= np.maximum(n[x][:, None], n[right]) * num)
-            p, q = np.nonzero(go)
-            p, q = x[p], right[q]
-            if i == j:
-                p, q = p[p < q], q[p < q]
-            differ, seen = np.zeros(len(p), np.int64), 0
-            for bound, enough in least:
-                part = words[seen // 64, p] ^ words[seen // 64, q]
-                differ += np.bitwise_count((part >> np.uint64(seen % 64)) & np.uint64((1 << (bound - seen)) - 1))
-                keep, seen = differ <= bound - enough, bound
-                p, q, differ = p[keep], q[keep], differ[keep]
-            found.append((p, q))
-        p, q = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 2
-        return pa.table({"x": ids[p], "xt": texts[p], "y": ids[q], "yt": texts[q]}, pa.schema([(c, pa.int64()) for c in ("x", "xt", "y", "yt")]))
-
-    blocks = F.ceil(F.col("size") / spec.block).cast("int")
-    placed = members.select("bucket", F.col("rep.doc_id").alias("id"), F.col("rep.t").alias("t"), "root", "n", *bits, blocks.alias("blocks"), F.pmod(F.xxhash64("rep"), blocks).cast("int").alias("own"))
-    dealt = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("*", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-    pairs = dealt.groupBy("bucket", "i", "j").applyInArrow(compare, "x bigint, xt bigint, y bigint, yt bigint")
+    go = (roots[left][:, None] != roots[right]) & (np.minimum(n[left][:, None], n[right]) * den >= np.maximum(n[left][:, None], n[right]) * num)
+    p, q = (x[y] for x, y in zip((left, right), np.nonzero(go), strict=True))
+    differ, seen = np.zeros(len(p), np.int64), 0
+    for bound, enough in least_matches(spec):
+        part = words[seen // 64, p] ^ words[seen // 64, q]
+        differ += np.bitwise_count((part >> np.uint64(seen % 64)) & np.uint64((1 << (bound - seen)) - 1))
+        keep, seen = differ <= bound - enough, bound
+        p, q, differ = p[keep], q[keep], differ[keep]
+    return p, q
+
+
+def _joining(group: pa.Table, bits: list[str], spec: NearDupSpec) -> pa.Table:
+    """Links between documents of different roots, as few as join them; on 64-bit shingle hashes."""
+    num, den = spec.threshold.numerator, spec.threshold.denominator
+    roots, n, own = (group.column(c).to_numpy() for c in ("root", "n", "own"))
+    words = np.stack([group.column(c).to_numpy().view(np.uint64) for c in bits])
+    i, j = group.column("i")[0].as_py(), group.column("j")[0].as_py()
+    x, y = _possible(n, words, roots, np.nonzero(own == i)[0], np.nonzero(own == j)[0], spec)
+    if i == j:
+        x, y = x[x < y], y[x < y]
+    used, place = np.unique(np.concatenate([x, y]), return_inverse=True)
+    x, y, m = place[: len(x)], place[len(x) :], len(used)
+    h = group.column("h").combine_chunks().take(pa.array(used))
+    size = h.value_lengths().to_numpy()
+    doc = np.repeat(np.arange(m), size)
+    _, column, count = np.unique(h.flatten().to_numpy(), return_inverse=True, return_counts=True)
+    shared = count[column] > 1
+    doc, column = doc[shared], np.unique(column[shared], return_inverse=True)[1]
+    order = np.argsort(column, kind="stable")
+    doc, column, both = doc[order], column[order], np.zeros((m, m), np.float32)
+    for start in range(0, int(column.max(initial=-1)) + 1, 4096):
+        lo, hi = np.searchsorted(column, [start, start + 4096])
+        part = np.zeros((m, 4096), np.float32)
+        part[doc[lo:hi], column[lo:hi] - start] = 1
+        both += part @ part.T  # whole numbers far below 2 ** 24
+    common = np.rint(both[x, y]).astype(np.int64)
+    linked = (common > 0) & (den * common >= num * (size[x] + size[y] - common))
+    kin: dict[int, int] = {}
+
+    def top(r: int) -> int:
+        while kin.setdefault(r, r) != r:
+            kin[r] = r = kin[kin[r]]
+        return r
+
+    out: list[tuple[int, int]] = []
+    for a, b in zip(used[x[linked]].tolist(), used[y[linked]].tolist(), strict=True):
+        ra, rb = top(int(roots[a])), top(int(roots[b]))
+        if ra != rb:
+            kin[max(ra, rb)] = min(ra, rb)
+            out.append((a, b))
+    a, b = (pa.array([pair[k] for pair in out], pa.int64()) for k in (0, 1))
+    cols = [group.column(c).combine_chunks().take(side) for side in (a, b) for c in ("id", "t")]
+    return pa.table(cols, ["x", "xt", "y", "yt"])
+
+
+def _block_links(rows: DataFrame, spec: NearDupSpec) -> DataFrame:
+    """(family, rep, root, n, signature bits, text) -> pairs (a, b) whose links join roots."""
+    k, bits = spec.shingle, [f"s{j}" for j in range(spec.rows * spec.bands // 64)]
+    kept = ["family", "id", "t", "root", "n", *bits]
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = WordHashes()
+        for batch in batches:
+            h = [shingle_hashes(words_of(t.as_py()), k, known).view(np.int64) for t in batch.column(len(kept))]
+            ends = np.r_[0, np.cumsum([len(x) for x in h])].astype(np.int32)
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(kept)], pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int64), *h])))], [*kept, "h"])
+
+    flat = rows.select("family", F.col("rep.doc_id").alias("id"), F.col("rep.t").alias("t"), "root", "n", *bits, "text")
+    hashed = flat.mapInArrow(sets, ", ".join(f"{c} bigint" for c in kept) + ", h array<bigint>")
+    blocks = rows.groupBy("family").agg(F.ceil(F.count("*") / spec.block).cast("int").alias("blocks"))
+    placed = hashed.join(blocks, "family").withColumn("own", F.pmod(F.xxhash64("id", "t"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = placed.select(*kept, "h", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+    pairs = dealt.groupBy("family", "i", "j").applyInArrow(lambda group: _joining(group, bits, spec), "x bigint, xt bigint, y bigint, yt bigint")
     x, y = F.struct(F.col("x").alias("doc_id"), F.col("xt").alias("t")), F.struct(F.col("y").alias("doc_id"), F.col("yt").alias("t"))
     return pairs.select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
 
@@ -282,20 +324,16 @@ def near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec()) -> DataF
     links = verified(members.where("rep <> hub").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct())
     roots = stored(connected_components(links.union(same_id)), "roots")
     rest = still_open()
-    while not (large := rest.where(F.col("size") > spec.small_bucket)).isEmpty():
-        by_root = large.groupBy("bucket", "root").agg(F.min("rep").alias("hub"), F.count("*").alias("weight"))
-        first = by_root.withColumn("rank", F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("weight"), "root"))).where(F.col("rank") <= spec.hubs)
-        across = large.alias("x").join(first.alias("h"), F.expr("x.bucket = h.bucket and x.root <> h.root"))
-        more = verified(across.select(F.least("x.rep", "h.hub").alias("a"), F.greatest("x.rep", "h.hub").alias("b")).distinct())
-        if more.isEmpty():
-            break
-        roots = joined(more)
-        rest = still_open()
     if not rest.isEmpty():
         small, large = rest.where(F.col("size") <= spec.small_bucket), rest.where(F.col("size") > spec.small_bucket)
         across = small.alias("x").join(small.alias("y"), F.expr("x.bucket = y.bucket and x.root < y.root"))
         more = verified(across.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct())
-        more = more.union(verified(_block_pairs(large.join(sketch, "rep"), spec).distinct(), tested=True))
+        if not large.isEmpty():
+            hub = large.groupBy("bucket").agg(F.min("rep.doc_id").alias("a"))
+            family = connected_components(large.join(hub, "bucket").select("a", F.col("rep.doc_id").alias("b")))
+            kin = large.select("rep", "root").distinct().join(family.select(F.col("node").alias("doc_id"), F.col("root").alias("family")), F.expr("rep.doc_id = doc_id")).drop("doc_id")
+            found = stored(_block_links(kin.join(sketch, "rep").join(texts, "rep"), spec).distinct(), "found")
+            more = more.union(verified(found, tested=True))
         if not more.isEmpty():
             roots = joined(more)
     whole = classes.select("n", "k0", "k1", F.col("rep.doc_id").alias("class_id")).join(roots.withColumnRenamed("node", "class_id"), "class_id", "left").select("n", "k0", "k1", "class_id", F.coalesce("root", "class_id").alias("component_id"))

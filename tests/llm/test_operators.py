@@ -48,7 +48,7 @@ def _brute(rows, k):
 def test_near_duplicates(spark, k):
     docs = _documents(spark)
     rows = [(r.doc_id, r.text) for r in docs.collect()]
-    for spec in (neardup.NearDupSpec(shingle=k, small_bucket=2, hubs=1, block=4), neardup.NearDupSpec(shingle=k)):
+    for spec in (neardup.NearDupSpec(shingle=k, small_bucket=2, block=4), neardup.NearDupSpec(shingle=k)):
         got = neardup.near_duplicates(docs, spec).collect()
         assert sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got), key=str) == _brute(rows, k)
 
@@ -74,7 +74,7 @@ def test_large_open_buckets(spark):
     texts = [t for seed in (1, 4, 9) for t in drift(seed, 25)]
     order = sorted(range(len(texts)), key=lambda i: (i * 37) % 75)
     docs = spark.createDataFrame([(i, texts[j]) for i, j in enumerate(order)], "doc_id bigint, text string")
-    spec = neardup.NearDupSpec(shingle=4, rows=1, bands=64, small_bucket=1, hubs=1, block=16)
+    spec = neardup.NearDupSpec(shingle=4, rows=1, bands=64, small_bucket=1, block=16)
     got = neardup.near_duplicates(docs, spec).collect()
     assert sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got), key=str) == _brute([(r.doc_id, r.text) for r in docs.collect()], 4)
 
