@@ -28,6 +28,8 @@ def dl_distance(a: str, b: str) -> int:
         a, b = a[:-1], b[:-1]
     if not a or not b:
         return len(a) + len(b)
+    if len(a) == 1 or len(b) == 1:
+        return max(len(a), len(b)) - (a in b or b in a)
     far = len(a) + len(b)
     last_row: dict[str, int] = {}
     above = {-1: [far] * (len(b) + 2), 0: [far, *range(len(b) + 1)]}
@@ -92,13 +94,26 @@ def monge_elkan_sym_of(a: list[str], b: list[str], inner: Callable[[str, str], f
 
 def value_similarity4_of(a: str, b: str) -> float:
     """Mean of the sequential and the hybrid measure, with and without regard to case."""
-    pairs = ((a, b), (a.lower(), b.lower()))
-    return sum(dl_similarity_of(x, y) + monge_elkan_sym_of(x.split(), y.split()) for x, y in pairs) / 4
+    same = f"{a}{b}".isascii() and a == a.upper() and b == b.upper()  # then lower case tells nothing else apart
+    pairs = ((a, b),) if same else ((a, b), (a.lower(), b.lower()))
+    total = 0.0
+    for x, y in pairs:
+        xs, ys, whole = x.split(), y.split(), dl_similarity_of(x, y)
+        total += whole + (whole if xs == [x] and ys == [y] else monge_elkan_sym_of(xs, ys))
+    return total / (2 * len(pairs))
 
 
-def _batched(f: Callable[[str, str], float], returns: str = "double"):
+_MEMOS: dict[str, dict[tuple[str, str], float]] = {}
+
+
+def _memo(name: str) -> dict[tuple[str, str], float]:
+    """What this Python worker has computed under ``name``, over all its batches and tasks; at most _MEMO pairs."""
+    return _MEMOS.setdefault(name, {})
+
+
+def _batched(f: Callable[[str, str], float], returns: str = "double", name: str | None = None):
     def run(a: pd.Series, b: pd.Series) -> pd.Series:
-        seen: dict[tuple[str, str], float] = {}
+        seen = _memo(name or f.__qualname__)
         out = []
         for pair in zip(a, b, strict=True):
             if pair[0] is None or pair[1] is None:
@@ -114,10 +129,10 @@ def _batched(f: Callable[[str, str], float], returns: str = "double"):
     return F.pandas_udf(run, returns)
 
 
-def _guarded(f: Callable[[str, str], float], a: Column, b: Column, settled: Column, value: Column, returns: str = "double") -> Column:
+def _guarded(f: Callable[[str, str], float], a: Column, b: Column, settled: Column, value: Column, returns: str = "double", name: str | None = None) -> Column:
     """``value`` where ``settled``, else f; the Arrow function sees nulls for the settled rows."""
     need = ~settled
-    return F.when(settled, value).otherwise(_batched(f, returns)(F.when(need, a), F.when(need, b)))
+    return F.when(settled, value).otherwise(_batched(f, returns, name)(F.when(need, a), F.when(need, b)))
 
 
 def damerau_levenshtein(a: Column, b: Column) -> Column:
@@ -152,7 +167,7 @@ def monge_elkan(a: Column, b: Column, symmetric: bool = True) -> Column:
     def f(x: str, y: str) -> float:
         return (monge_elkan_sym_of if symmetric else monge_elkan_of)(x.split(), y.split())
 
-    return _guarded(f, a, b, a == b, F.lit(1.0))
+    return _guarded(f, a, b, a == b, F.lit(1.0), name=f"monge-elkan-{symmetric}")
 
 
 def generalized_jaccard(sims: list[list[Column]], threshold: float | None = None) -> Column:

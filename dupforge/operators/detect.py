@@ -131,6 +131,22 @@ def gold_pairs(records: DataFrame, object_id: str = "object_id", rid: str = "rid
     return block_by(records, F.col(object_id), rid)
 
 
+def exact_quality(records: DataFrame, equal: list[str], object_id: str = "object_id") -> DataFrame:
+    """tp, fp, fn, precision, recall, f1 of calling records duplicates when all of ``equal`` agree (a null agrees with a null).
+
+    n records that agree make n (n - 1) / 2 pairs, so group sizes are all it takes, whatever the size of a group.
+    """
+
+    def pairs(keys: list[str], name: str) -> DataFrame:
+        return records.groupBy(*keys).agg(F.count("*").alias("n")).agg(F.coalesce(F.sum(F.expr("n * (n - 1) div 2")), F.lit(0)).alias(name))
+
+    own = list(dict.fromkeys([*equal, object_id]))
+    one = pairs(equal, "found").join(F.broadcast(pairs([object_id], "gold"))).join(F.broadcast(pairs(own, "tp")))  # single rows
+    share = lambda a, b: F.round(F.when(b > 0, a / b).otherwise(0.0), 4)
+    tp, found, gold = F.col("tp"), F.col("found"), F.col("gold")
+    return one.select(tp, (found - tp).alias("fp"), (gold - tp).alias("fn"), share(tp, found).alias("precision"), share(tp, gold).alias("recall"), share(2 * tp, found + gold).alias("f1"))
+
+
 def pair_quality(predicted: DataFrame, gold: DataFrame) -> DataFrame:
     """tp, fp, fn, precision, recall, f1 over pairs; recall counts all gold pairs, also those that blocking lost."""
     p = predicted.select("rid_a", "rid_b", F.lit(1).alias("p")).distinct()

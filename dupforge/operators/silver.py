@@ -17,7 +17,7 @@ def near_copy_clusters(docs: DataFrame, shingle: int = 5, threshold: float = 0.3
     """
     words = F.filter(F.split(F.lower("text"), r"[^\p{L}\p{N}]+"), lambda w: w != "")
     grams = F.when(F.size("w") >= shingle, F.array_distinct(F.transform(F.sequence(F.lit(0), F.size("w") - shingle), lambda i: F.xxhash64(F.slice("w", i + 1, shingle))))).when(F.size("w") > 0, F.array(F.xxhash64("w")))
-    base = docs.where("doc_id is not null").select("doc_id", "lang", "source", "n_chars", F.substring(F.substring_index("text", "\n", 1), 1, 200).alias("title"), F.md5(F.coalesce("text", F.lit("")).cast("binary")).alias("h"), words.alias("w"))
+    base = docs.where("doc_id is not null").select("doc_id", "lang", "source", "n_chars", F.substring_index("text", "\n", 1).alias("title"), F.md5(F.coalesce("text", F.lit("")).cast("binary")).alias("h"), words.alias("w"))
     sets = stored(base.select("doc_id", "lang", "source", "n_chars", "title", "h", grams.alias("g")), "shingles")
     reps = stored(sets.groupBy("h").agg(F.min("doc_id").alias("rid")), "texts")
     own = stored(sets.join(reps, F.expr("doc_id = rid")).where("g is not null").select("rid", "g"), "sets")

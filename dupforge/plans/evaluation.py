@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+from functools import reduce
 from itertools import permutations
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dupforge.operators import customize as C
@@ -14,7 +16,8 @@ from dupforge.plans.scoring import SMALL_ATTRIBUTES, document_records, heterogen
 from dupforge.scratch import stored
 from dupforge.sources import register as R
 
-LARGEST = 75
+#: Clusters that an evaluation set keeps, as published.
+LARGEST = 10_000
 NAMES = ["first_name", "midl_name", "last_name"]
 KEYS = ["birth_place", "first_name", "last_name", "midl_name", "street"]
 
@@ -66,7 +69,7 @@ def dataset(spark, sf_dir, name: str):
 
 def _ds_sql(name: str) -> str:
     if name == "small":
-        return f"{PREC}, ds AS (SELECT *, object_id * 1000 + rec_no AS rid FROM prec WHERE object_id % 3 = 0 AND rec_no <= 2)"
+        return f"{PREC}, ds AS (SELECT *, object_id * 1000 + rec_no AS rid FROM prec)"
     return f"{_band_sql(*C.BANDS[name])}, ds AS (SELECT p.*, object_id * 1000 + rec_no AS rid FROM prec p SEMI JOIN band USING (object_id, rec_no) WHERE object_id IN (SELECT object_id FROM band GROUP BY object_id ORDER BY count(*) DESC, object_id LIMIT {LARGEST}))"
 
 
@@ -156,23 +159,44 @@ def lost_pairs(spark, sf_dir):
     return E.gold_pairs(records).join(candidates(records), ["rid_a", "rid_b"], "left_anti")
 
 
+_ONE_PASS = f"{_ds_sql('small')}, {_cands_sql(5)}"
+
+
+@query("q_snm_band_join", f"{_ONE_PASS} SELECT least(a.rid, b.rid) AS rid_a, greatest(a.rid, b.rid) AS rid_b FROM ranked a JOIN ranked b ON a.p = 'last_name' AND b.p = a.p AND b.g > a.g AND b.g - a.g < 5")
+def snm_band_join(spark, sf_dir):
+    """One pass: the rank-band join alone."""
+    return E.snm_pass(dataset(spark, sf_dir, "small")[0], E.sort_key("last_name", KEYS), 5)
+
+
+@query("q_union_passes", f"{_ONE_PASS} SELECT count(*)::BIGINT AS n_all, (SELECT count(*) FROM cand)::BIGINT AS n_distinct FROM ranked a JOIN ranked b ON a.p = b.p AND b.g > a.g AND b.g - a.g < 5")
+def union_passes(spark, sf_dir):
+    """Pairs of five passes, with repetitions and without."""
+    records = dataset(spark, sf_dir, "small")[0]
+    passes = [E.snm_pass(records, E.sort_key(k, KEYS), 5) for k in KEYS]
+    every = stored(reduce(DataFrame.unionByName, passes), "passes")
+    return every.agg(F.count("*").alias("n_all")).join(F.broadcast(every.distinct().agg(F.count("*").alias("n_distinct"))))
+
+
+@query("q_intersect_gold", f"{_MID}, {_GOLD} SELECT rid_a, rid_b FROM cand INTERSECT SELECT rid_a, rid_b FROM gold")
+def intersect_gold(spark, sf_dir):
+    records = dataset(spark, sf_dir, "small")[0]
+    return candidates(records).intersect(E.gold_pairs(records).select("rid_a", "rid_b"))
+
+
 @query("q_reduction_ratio", f"{_MID} SELECT count(*)::BIGINT AS n_candidates, round(1 - count(*)::DOUBLE / ((SELECT count(*) FROM ds) * ((SELECT count(*) FROM ds) - 1) / 2), 6) AS reduction FROM cand")
 def reduction_ratio(spark, sf_dir):
     records = dataset(spark, sf_dir, "small")[0]
     return E.reduction_ratio(candidates(records), records)
 
 
-@query("q_all_pairs_small", f"{_ds_sql('small')} SELECT (count(*) * (count(*) - 1) // 2)::BIGINT AS n FROM ds WHERE object_id <= 300")
-def all_pairs_small(spark, sf_dir):
-    return E.all_pairs(dataset(spark, sf_dir, "small")[0].where("object_id <= 300")).agg(F.count("*").alias("n"))
+_SAME = "object_id, c_mktsegment, o_orderpriority, o_orderstatus, status"
 
 
-@query("q_exact_classifier_f1", f"{ORD}, ids AS (SELECT *, row_number() OVER (PARTITION BY object_id ORDER BY snapshot_dt, o_orderkey) AS n FROM ord WHERE object_id <= 60), g AS (SELECT (a.c_mktsegment = b.c_mktsegment AND a.o_orderpriority = b.o_orderpriority AND a.o_orderstatus = b.o_orderstatus AND a.status = b.status) AS same FROM ids a JOIN ids b ON a.object_id = b.object_id AND a.n < b.n) SELECT (count(*) FILTER (same))::BIGINT AS tp, 0::BIGINT AS fp, (count(*) FILTER (NOT same))::BIGINT AS fn, 1.0::DOUBLE AS precision, round((count(*) FILTER (same))::DOUBLE / count(*), 4) AS recall, round(2 * (count(*) FILTER (same))::DOUBLE / (2 * (count(*) FILTER (same)) + (count(*) FILTER (NOT same))), 4) AS f1 FROM g")
+@query("q_exact_classifier_f1", f"""{ORD}, o AS (SELECT sum(n * (n - 1) // 2)::BIGINT AS gold FROM (SELECT count(*) AS n FROM ord GROUP BY object_id)), s AS (SELECT sum(n * (n - 1) // 2)::BIGINT AS tp FROM (SELECT count(*) AS n FROM ord GROUP BY {_SAME}))
+    SELECT tp, 0::BIGINT AS fp, gold - tp AS fn, 1.0::DOUBLE AS precision, round(tp::DOUBLE / gold, 4) AS recall, round(2 * tp::DOUBLE / (tp + gold), 4) AS f1 FROM o, s""")
 def exact_classifier(spark, sf_dir):
-    """Without removal, equality alone already gives a high F1 (objects up to 60: all pairs of all snapshots)."""
-    rows = R.order_register(spark, sf_dir).where("object_id <= 60")
-    ids = stored(rows.withColumn("rid", F.expr("object_id * 100000 + row_number() over (partition by object_id order by snapshot_dt, o_orderkey)")), "rows")
-    return E.pair_quality(E.exact_matches(ids, ["object_id", "c_mktsegment", "o_orderpriority", "o_orderstatus", "status"]), E.gold_pairs(ids))
+    """Without removal, equality alone already gives a high F1. Pairs are counted by group, never made."""
+    return E.exact_quality(R.order_register(spark, sf_dir), _SAME.split(", "))
 
 
 add("q_free_f1", lambda s, d: s.range(11).select((F.col("id") / 10).alias("share"), F.round(E.free_f1(F.col("id") / 10), 4).alias("f1")), "SELECT i / 10 AS share, round(CASE WHEN i > 0 THEN 2 * (i / 10) / (1 + i / 10) ELSE 0 END, 4) AS f1 FROM range(11) t(i)")

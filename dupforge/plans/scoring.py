@@ -14,24 +14,50 @@ from dupforge.sources import register as R
 
 NAMES = ("first_name", "midl_name", "last_name")
 
-#: The two worked clusters (object, last, first, middle name, sex, birth year, place); years and places
-#: that the example hides are taken as equal within the first cluster.
+#: The five records of the two worked clusters (object, record, last, first, middle name, sex, birth year, birth
+#: place). The example gives ages of unknown snapshots and no places: years agree within the first cluster, those of
+#: the second lie as far apart as the ages; places are missing.
 WORKED = (
-    (1, 1, "OEHRIE", "DEBRA", "ANN", "FEMALE", 1950, "P"),
-    (1, 2, "OEHRLE", "DEBRA", "ANN", "FEMALE", 1950, "P"),
+    ("DB175272", 1, "WILLIAMS", "DEBERA", "OEHRIE", "FEMALE", 1960, None),
+    ("DB175272", 2, "WILLIAMS", "DEBERA", "OEHRLE", "FEMALE", 1960, None),
+    ("DB175272", 3, "OEHRLE", "DEBERA", "ANN", "FEMALE", 1960, None),
+    ("DR19657", 1, "FIELDS", "MARY", "ELIZABETH", "FEMALE", 1950, None),
+    ("DR19657", 2, "BETHEA", "JOSHUA", "ELIZABETH", "MALE", 1918, None),
 )
 
 
+def _untied(df, *cols):
+    """A billionth more, so that scores which end in a 5 behind the fourth decimal are rounded alike in both engines."""
+    return df.select(*((F.col(c) + 1e-9).alias(c) if c in cols else F.col(c) for c in df.columns))
+
+
 def _rounded(df, *cols):
     return df.select(*(F.round(c, 4).alias(c) if c in cols else F.col(c) for c in df.columns))
 
 
-@query("q_worked_pair", "SELECT 1::INT AS object_id, 2::INT AS i, 1::INT AS j, round(0.55::DOUBLE * (2 + 1 - damerau_levenshtein('OEHRIE', 'OEHRLE')::DOUBLE / 6) / 3 + 0.45, 4) AS plausibility")
-def worked_pair(spark, sf_dir):
-    """One letter of six replaced in one of three names."""
-    rows = spark.createDataFrame(WORKED, "object_id int, rec_no int, last_name string, first_name string, midl_name string, sex string, birth_year int, birth_place string")
-    pairs = P.cluster_pairs(rows, [*NAMES, "sex", "birth_year", "birth_place"])
-    return _rounded(P.plausibility_pairs(pairs).select("object_id", "i", "j", "plausibility"), "plausibility")
+_WORKED_COLUMNS = ("object_id", "rec_no", "last_name", "first_name", "midl_name", "sex", "birth_year", "birth_place")
+_WORKED_SIDES = ", ".join(f"{t}.{c} AS {t}_{c}" for t in "ab" for c in _WORKED_COLUMNS[2:])
+_WORKED_ROWS = ", ".join("(" + ", ".join("NULL::VARCHAR" if v is None else repr(v) for v in r) + ")" for r in WORKED)
+_WORKED_SQL = f"""WITH w AS (SELECT * FROM (VALUES {_WORKED_ROWS}) t({', '.join(_WORKED_COLUMNS)})),
+pp AS (SELECT a.object_id, a.rec_no AS i, b.rec_no AS j, {_WORKED_SIDES} FROM w a JOIN w b ON a.object_id = b.object_id AND b.rec_no < a.rec_no),
+{PLAUS[PLAUS.index('nine AS'):]}"""
+
+
+def _worked_pairs(spark):
+    rows = spark.createDataFrame(WORKED, "object_id string, rec_no int, last_name string, first_name string, midl_name string, sex string, birth_year int, birth_place string")
+    return P.plausibility_pairs(P.cluster_pairs(rows, _WORKED_COLUMNS[2:]))
+
+
+@query("q_fig3_pairs", f"{_WORKED_SQL} SELECT object_id, i::INT AS i, j::INT AS j, round(plausibility + 1e-9::DOUBLE, 4) AS plausibility FROM plausible")
+def worked_pairs(spark, sf_dir):
+    """All pairs of the worked clusters: mixed-up names cost little, another person much."""
+    return _rounded(_untied(_worked_pairs(spark).select("object_id", "i", "j", "plausibility"), "plausibility"), "plausibility")
+
+
+@query("q_worked_clusters", f"{_WORKED_SQL} SELECT object_id, round(min(plausibility) + 1e-9::DOUBLE, 2) AS plaus_min FROM plausible GROUP BY object_id")
+def worked_clusters(spark, sf_dir):
+    """0.81 for the sound cluster, 0.33 for the unsound one."""
+    return P.plausibility_clusters(_worked_pairs(spark)).select("object_id", F.round(F.col("plaus_min") + 1e-9, 2).alias("plaus_min"))
 
 
 def plausibility(spark, sf_dir):
@@ -44,9 +70,9 @@ def heterogeneity(spark, sf_dir, records=None):
     return P.heterogeneity_pairs(person_pairs(records), weights)
 
 
-add("q_plausibility_pairs", lambda s, d: _rounded(plausibility(s, d), "sim_name", "sim_sex", "sim_yob", "sim_place", "plausibility"), f"{PLAUS} SELECT object_id, i::INT AS i, j::INT AS j, round(sim_name, 4) AS sim_name, round(sim_sex, 4) AS sim_sex, round(sim_yob, 4) AS sim_yob, round(sim_place, 4) AS sim_place, round(plausibility, 4) AS plausibility FROM plausible")
+add("q_plausibility_pairs", lambda s, d: _rounded(_untied(plausibility(s, d), "plausibility"), "sim_name", "sim_sex", "sim_yob", "sim_place", "plausibility"), f"{PLAUS} SELECT object_id, i::INT AS i, j::INT AS j, round(sim_name, 4) AS sim_name, round(sim_sex, 4) AS sim_sex, round(sim_yob, 4) AS sim_yob, round(sim_place, 4) AS sim_place, round(plausibility + 1e-9::DOUBLE, 4) AS plausibility FROM plausible")
 _PC = f"{PLAUS}, pc AS (SELECT object_id, min(p) AS plaus_min, avg(p) AS plaus_avg FROM (SELECT object_id, i, min(plausibility) AS p FROM plausible GROUP BY object_id, i) GROUP BY object_id)"
-add("q_plausibility_clusters", lambda s, d: _rounded(P.plausibility_clusters(plausibility(s, d), person_records(s, d)), "plaus_min", "plaus_avg"), f"{_PC} SELECT object_id, round(coalesce(plaus_min, 1.0), 4) AS plaus_min, round(coalesce(plaus_avg, 1.0), 4) AS plaus_avg FROM (SELECT DISTINCT object_id FROM prec) LEFT JOIN pc USING (object_id)")
+add("q_plausibility_clusters", lambda s, d: _rounded(_untied(P.plausibility_clusters(plausibility(s, d), person_records(s, d)), "plaus_min", "plaus_avg"), "plaus_min", "plaus_avg"), f"{_PC} SELECT object_id, round(coalesce(plaus_min, 1.0::DOUBLE) + 1e-9::DOUBLE, 4) AS plaus_min, round(coalesce(plaus_avg, 1.0::DOUBLE) + 1e-9::DOUBLE, 4) AS plaus_avg FROM (SELECT DISTINCT object_id FROM prec) LEFT JOIN pc USING (object_id)")
 
 
 def _tail_sql(prefix: str, source: str, score: str) -> str:
@@ -65,6 +91,13 @@ add("q_plausibility_cluster_tail", lambda s, d: T.score_tail(P.plausibility_clus
 add("q_filter_plausible", lambda s, d: _count(P.filter_plausible(person_records(s, d), P.plausibility_clusters(plausibility(s, d)), 0.8)), f"{_PC} SELECT count(*)::BIGINT AS n FROM prec WHERE object_id IN (SELECT object_id FROM pc WHERE plaus_min >= 0.8)")
 
 
+@query("q_topk_implausible", f"{_PC} SELECT object_id, round(plaus_min + 1e-9::DOUBLE, 4) AS plaus_min FROM pc ORDER BY 2, 1 LIMIT 10")
+def topk_implausible(spark, sf_dir):
+    """The ten clusters that are least likely to be one person."""
+    clusters = P.plausibility_clusters(plausibility(spark, sf_dir))
+    return clusters.select("object_id", F.round(F.col("plaus_min") + 1e-9, 4).alias("plaus_min")).orderBy("plaus_min", "object_id").limit(10)
+
+
 def _count(df):
     return df.agg(F.count("*").alias("n"))
 
@@ -126,8 +159,8 @@ def plausibility_vs_heterogeneity(spark, sf_dir):
 
 
 def small_records(spark, sf_dir):
-    """The small person set: a third of the objects, two records each."""
-    return person_records(spark, sf_dir).where("object_id % 3 = 0 and rec_no <= 2")
+    """The person set of five short attributes: all records."""
+    return person_records(spark, sf_dir)
 
 
 SMALL_ATTRIBUTES = ["first_name", "midl_name", "last_name", "street", "birth_place"]

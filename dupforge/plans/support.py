@@ -13,7 +13,7 @@ from dupforge.operators import store as V
 from dupforge.plans.base import HET, ORD, PAIRS, PERSON, PREC, REG, add, person_pairs, person_records, query, sql_jaccard3, sql_missing
 from dupforge.plans.scoring import heterogeneity
 from dupforge.plans.versions import STORE, build
-from dupforge.scratch import scratch_path
+from dupforge.scratch import scratch_path, stored
 from dupforge.sources import register as R
 from dupforge.sources import snapshots as IO
 from dupforge.streaming import snapshots as ST
@@ -111,7 +111,7 @@ add("q_win_lag_change", lambda s, d: person_records(s, d).select("object_id", F.
 add("q_win_rec_no", lambda s, d: person_records(s, d).select("object_id", "rec_hash", F.col("rec_no").cast("int").alias("rec_no")), f"{PREC} SELECT object_id, rec_hash, rec_no::INT AS rec_no FROM prec")
 add("q_win_rank_ntile", lambda s, d: R.read(s, d, "customer").select("c_custkey", F.rank().over(Window.partitionBy("c_nationkey").orderBy("c_mktsegment")).alias("rank"), F.dense_rank().over(Window.partitionBy("c_nationkey").orderBy("c_mktsegment")).alias("dense"), F.ntile(4).over(Window.partitionBy("c_nationkey").orderBy("c_custkey")).alias("quarter")), "SELECT c_custkey, (rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment))::INT AS rank, (dense_rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment))::INT AS dense, (ntile(4) OVER (PARTITION BY c_nationkey ORDER BY c_custkey))::INT AS quarter FROM customer")
 add("q_win_range_days", lambda s, d: R.read(s, d, "orders").select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy(F.datediff(F.to_date("o_orderdate"), F.lit("1970-01-01"))).rangeBetween(-90, 0)).alias("n_90d")), "SELECT o_orderkey, (count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate::DATE RANGE BETWEEN INTERVAL 90 DAY PRECEDING AND CURRENT ROW))::BIGINT AS n_90d FROM orders")
-add("q_topk_implausible", lambda s, d: R.read(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "o_custkey").limit(10), "SELECT o_custkey, count(*)::BIGINT AS n FROM orders GROUP BY o_custkey ORDER BY n DESC, o_custkey LIMIT 10")
+add("q_json_docs", lambda s, d: R.read(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"), F.max("o_orderkey").alias("last")).select("o_custkey", F.to_json(F.struct("o_custkey", F.struct("n", "last").alias("meta"))).alias("doc")), "SELECT o_custkey, to_json({'o_custkey': o_custkey, 'meta': {'n': count(*), 'last': max(o_orderkey)}})::VARCHAR AS doc FROM orders GROUP BY o_custkey")
 add("q_except_versions", lambda s, d: R.order_register(s, d).where("snapshot_dt = '2001-07-01'").select("object_id", "o_orderkey").exceptAll(R.order_register(s, d).where("snapshot_dt = '2001-01-01'").select("object_id", "o_orderkey")), f"{ORD} SELECT object_id, o_orderkey FROM ord WHERE snapshot_dt = DATE '2001-07-01' EXCEPT ALL SELECT object_id, o_orderkey FROM ord WHERE snapshot_dt = DATE '2001-01-01'")
 add("q_intersect_versions", lambda s, d: R.order_register(s, d).where("snapshot_dt = '2001-07-01'").select("object_id", "status").intersect(R.order_register(s, d).where("snapshot_dt = '1997-01-01'").select("object_id", "status")), f"{ORD} SELECT object_id, status FROM ord WHERE snapshot_dt = DATE '2001-07-01' INTERSECT SELECT object_id, status FROM ord WHERE snapshot_dt = DATE '1997-01-01'")
 add("q_str_scalars", lambda s, d: R.read(s, d, "customer").select("c_custkey", F.upper("c_mktsegment").alias("up"), F.translate("c_name", "0123456789", "##########").alias("masked"), F.lpad(F.col("c_custkey").cast("string"), 8, "0").alias("padded"), F.md5(F.col("c_name").cast("binary")).alias("h"), F.levenshtein("c_name", "c_mktsegment").alias("lev"), F.split("c_name", "#")[0].alias("head")), "SELECT c_custkey, upper(c_mktsegment) AS up, translate(c_name, '0123456789', '##########') AS masked, lpad(c_custkey::VARCHAR, 8, '0') AS padded, md5(c_name) AS h, levenshtein(c_name, c_mktsegment)::INT AS lev, string_split(c_name, '#')[1] AS head FROM customer")
@@ -129,14 +129,30 @@ add("q_pivot_status", lambda s, d: R.order_register(s, d).groupBy("snapshot_dt")
 add("q_map_inserts", lambda s, d: V.insert_map(build(s, d)).select("object_id", F.array_max(F.map_values("inserts")).alias("most"), F.size(F.map_filter("inserts", lambda k, v: v > 1)).alias("n_many")), f"{STORE}, c AS (SELECT object_id, first_snapshot, count(*) AS n FROM numbered GROUP BY 1, 2) SELECT object_id, max(n)::INT AS most, (count(*) FILTER (n > 1))::INT AS n_many FROM c GROUP BY object_id")
 
 
-@query("q_benchmark_containment", "SELECT item_id, count(doc_id)::BIGINT AS n_docs FROM benchmark LEFT JOIN documents ON contains(documents.text, substr(benchmark.text, 1, 60)) GROUP BY item_id")
+_WORDS = r"list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^\p{L}\p{N}]+'), lambda x: x <> '')"
+_RUNS = "unnest(list_transform(range(1, len(w) - k + 2), lambda i: array_to_string(w[i:i + k - 1], ' ')))"
+
+
+@query(
+    "q_benchmark_containment",
+    f"""WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents), b AS (SELECT item_id, {_WORDS} AS w FROM benchmark), k AS (SELECT item_id, w, least(13, len(w)) AS k FROM b WHERE len(w) > 0),
+    g AS (SELECT DISTINCT item_id, k, {_RUNS} AS gram FROM k), s AS (SELECT DISTINCT k FROM g), o AS (SELECT DISTINCT doc_id, k, {_RUNS} AS gram FROM d, s WHERE len(w) >= k),
+    m AS (SELECT item_id, count(DISTINCT doc_id) AS n FROM g JOIN o USING (k, gram) GROUP BY item_id) SELECT item_id, coalesce(n, 0)::BIGINT AS n_docs FROM benchmark LEFT JOIN m USING (item_id)""",
+)
 def benchmark_containment(spark, sf_dir):
-    """Integrated values across tables: test passages by their first 60 characters (a few hundred, so broadcast)."""
-    items = R.read(spark, sf_dir, "benchmark").select("item_id", F.substring("text", 1, 60).alias("head"))
-    if items.count() > 100_000:
-        raise ValueError("too many items for a nested loop")
-    found = R.read(spark, sf_dir, "documents").select("doc_id", "text").join(F.broadcast(items), F.expr("contains(text, head)")).groupBy("item_id").agg(F.count("*").alias("n_docs"))
-    return items.select("item_id").join(found, "item_id", "left").na.fill(0)
+    """Integrated values across tables: documents that hold a run of 13 words (or all words) of a passage, by an equality join of runs."""
+
+    def runs(table: str, key: str, size):
+        words = F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
+        sized = R.read(spark, sf_dir, table).select(key, words.alias("w")).withColumn("k", size).where((F.col("k") > 0) & (F.size("w") >= F.col("k")))
+        grams = F.transform(F.sequence(F.lit(1), F.size("w") - F.col("k") + 1), lambda i: F.xxhash64("k", F.slice("w", i, F.col("k"))))
+        return sized.select(key, "k", F.explode(F.array_distinct(grams)).alias("gram"))
+
+    items = stored(runs("benchmark", "item_id", F.least(F.lit(13), F.size("w"))), "passages")
+    sizes = [r.k for r in items.select("k").distinct().collect()]  # 13 values at most
+    found = runs("documents", "doc_id", F.explode(F.array(*map(F.lit, sizes)) if sizes else F.array().cast("array<int>")))
+    hits = found.join(items, ["k", "gram"]).select("item_id", "doc_id").distinct().groupBy("item_id").agg(F.count("*").alias("n_docs"))
+    return R.read(spark, sf_dir, "benchmark").select("item_id").join(hits, "item_id", "left").na.fill(0)
 
 
 @F.udtf(returnType="a int, b int")
@@ -169,22 +185,22 @@ def _stream(spark, sf_dir, late_day=None):
 def stream_tumbling(spark, sf_dir):
     """Complete mode: the table of all windows after the last batch."""
     out = {}
-    ST.run_available(ST.tumbling(_stream(spark, sf_dir), delay="60 days"), "complete", lambda batch, n: out.update(df=batch.select("day", "n_rows").collect()))
-    return spark.createDataFrame(out["df"], "day date, n_rows bigint")
+    ST.run_available(ST.tumbling(_stream(spark, sf_dir), delay="60 days"), "complete", lambda batch, n: out.update(df=stored(batch.select("day", "n_rows"), "windows")))
+    return out["df"]
 
 
 @query("q_stream_sliding", "SELECT (ts::DATE - INTERVAL (k) DAY)::DATE AS start, count(*)::BIGINT AS n_rows FROM events, range(7) t(k) GROUP BY 1")
 def stream_sliding(spark, sf_dir):
     out = {}
-    ST.run_available(ST.sliding(_stream(spark, sf_dir), delay="60 days"), "complete", lambda batch, n: out.update(df=batch.collect()))
-    return spark.createDataFrame(out["df"], "start date, n_rows bigint")
+    ST.run_available(ST.sliding(_stream(spark, sf_dir), delay="60 days"), "complete", lambda batch, n: out.update(df=stored(batch.select("start", "n_rows"), "windows")))
+    return out["df"]
 
 
 @query("q_stream_session", "WITH s AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events), g AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM s) SELECT user_id, count(DISTINCT g)::BIGINT AS n_sessions FROM g GROUP BY user_id")
 def stream_session(spark, sf_dir):
     out = {}
-    ST.run_available(ST.sessions(_stream(spark, sf_dir), delay="60 days"), "complete", lambda batch, n: out.update(df=batch.groupBy("user_id").agg(F.count("*").alias("n_sessions")).collect()))
-    return spark.createDataFrame(out["df"], "user_id bigint, n_sessions bigint")
+    ST.run_available(ST.sessions(_stream(spark, sf_dir), delay="60 days"), "complete", lambda batch, n: out.update(df=stored(batch.groupBy("user_id").agg(F.count("*").alias("n_sessions")), "sessions")))
+    return out["df"]
 
 
 @query("q_stream_dedup", "SELECT DISTINCT user_id, event_type FROM events")
