@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 from collections.abc import Iterable
-from itertools import permutations
+from itertools import permutations, product
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from dupforge.functions.similarity import ngrams
+from dupforge.functions.values import null_if_missing
 from dupforge.operators.scores import attribute_similarity
 from dupforge.scratch import stored
 
@@ -76,8 +78,6 @@ def block_by(df: DataFrame, key: Column, rid: str = "rid") -> DataFrame:
 
 def minhash_block(df: DataFrame, attributes: list[str], rid: str = "rid", rows: int = 2, bands: int = 8, n: int = 3) -> DataFrame:
     """Pairs that share a band of MinHash values over the n-grams of the attributes."""
-    from dupforge.functions.similarity import ngrams
-
     text = F.upper(F.concat_ws(" ", *attributes))
     grams = df.select(rid, ngrams(text, n).alias("g"))
     mins = grams.select(rid, F.array(*(F.array_min(F.transform("g", lambda x, s=s: F.xxhash64(x, F.lit(s)))) for s in range(rows * bands))).alias("m"))
@@ -100,24 +100,46 @@ def attach(pairs: DataFrame, records: DataFrame, attributes: Iterable[str], rid:
     return pairs.join(a, "rid_a").join(b, "rid_b")
 
 
-def name_block(names: list[str], weights: dict[str, float], measure: str) -> Column:
+def _similarities(both: DataFrame, pairs_of: list[tuple[str, str]], measure: str) -> DataFrame:
+    """(rid_a, rid_b, s_<x>_<y>): similarity of attribute x of the one and y of the other record, each computed once.
+
+    The n-grams of a value are made once for all attributes that it is compared with. Two missing values agree, one differs.
+    """
+    if measure != "jaccard3":
+        return both.select("rid_a", "rid_b", *(attribute_similarity(F.col(f"a_{x}"), F.col(f"b_{y}"), measure).alias(f"s_{x}_{y}") for x, y in pairs_of))
+    sides = [*dict.fromkeys([("a", x) for x, _ in pairs_of] + [("b", y) for _, y in pairs_of])]
+    values = both.select("rid_a", "rid_b", *(F.trim(null_if_missing(F.col(f"{t}_{c}").cast("string"))).alias(f"{t}_{c}") for t, c in sides))
+    grams = values.select("*", *(ngrams(F.col(f"{t}_{c}")).alias(f"g{t}_{c}") for t, c in sides))
+
+    def one(x: str, y: str) -> Column:
+        a, b, ga, gb = F.col(f"a_{x}"), F.col(f"b_{y}"), F.col(f"ga_{x}"), F.col(f"gb_{y}")
+        common = F.size(F.array_intersect(ga, gb))
+        return F.when(a.isNull() | b.isNull(), (a.isNull() & b.isNull()).cast("double")).when(a == b, 1.0).otherwise(common / (F.size(ga) + F.size(gb) - common))
+
+    return grams.select("rid_a", "rid_b", *(one(x, y).alias(f"s_{x}_{y}") for x, y in pairs_of))
+
+
+def name_block(names: list[str], weights: dict[str, float]) -> Column:
     """Best weighted one-to-one assignment of the name attributes; weights stay with the left attribute."""
-    sims = [[attribute_similarity(F.col(f"a_{x}"), F.col(f"b_{y}"), measure) for y in names] for x in names]
     totals = []
     for order in permutations(range(len(names))):
-        terms = [sims[i][j] * weights[names[i]] for i, j in enumerate(order)]
+        terms = [F.col(f"s_{names[i]}_{names[j]}") * weights[names[i]] for i, j in enumerate(order)]
         totals.append(sum(terms[1:], terms[0]))
     return F.greatest(*totals) if len(totals) > 1 else totals[0]
 
 
 def score(pairs: DataFrame, records: DataFrame, weights: dict[str, float], measure: str, names: list[str] | None = None, rid: str = "rid") -> DataFrame:
-    """(rid_a, rid_b, sim): entropy-weighted mean of attribute similarities, the name attributes as a block."""
-    both = attach(pairs, records, weights, rid)
+    """(rid_a, rid_b, sim): entropy-weighted mean of attribute similarities, the name attributes as a block.
+
+    A pair is a few bytes but much work, so pairs are dealt over all shuffle partitions, which AQE would merge by their size.
+    """
+    pairs = pairs.repartition(int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "rid_a", "rid_b")
     names = [n for n in (names or []) if n in weights]
+    rest = [a for a in weights if a not in names]
+    sims = _similarities(attach(pairs, records, weights, rid), [*product(names, names), *((a, a) for a in rest)], measure)
     total = sum(weights.values())
-    single = [attribute_similarity(F.col(f"a_{a}"), F.col(f"b_{a}"), measure) * w for a, w in weights.items() if a not in names]
-    terms = ([name_block(names, weights, measure)] if names else []) + single
-    return both.select("rid_a", "rid_b", (sum(terms[1:], terms[0]) / total).alias("sim"))
+    terms = ([name_block(names, weights)] if names else []) + [F.col(f"s_{a}_{a}") * weights[a] for a in rest]
+    return sims.select("rid_a", "rid_b", (sum(terms[1:], terms[0]) / total).alias("sim"))
 
 
 def exact_matches(records: DataFrame, attributes: list[str], rid: str = "rid") -> DataFrame:

@@ -23,7 +23,8 @@ def cluster_pairs(records: DataFrame, attributes: Iterable[str], object_id: str
     from its collected records, which needs no second copy of the rows where clusters are known to be small.
     """
     attributes = list(attributes)
-    rows = records.select(object_id, rec_no, *attributes)
+    # Few bytes but much work a pair: a given number of partitions, which AQE doesn't merge by their size.
+    rows = records.select(object_id, rec_no, *attributes).repartition(int(records.sparkSession.conf.get("spark.sql.shuffle.partitions")), object_id)
     if mode == "array":
         one = F.struct(rec_no, *attributes)
         docs = rows.groupBy(object_id).agg(F.array_sort(F.collect_list(one)).alias("r"))
