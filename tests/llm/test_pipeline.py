@@ -5,6 +5,7 @@ import tiktoken
 
 import corpus_pipeline
 from dupforge.llm import bpe, neardup, pii, quality, queries
+from tests.llm.test_operators import _brute_terms
 from tests.llm.test_pure import _brute_hits
 
 
@@ -27,10 +28,15 @@ def test_pipeline_equals_plain_stages(spark, small_dir):
     items = [(str(r.item_id), r.text) for r in spark.read.parquet(f"{small_dir}/benchmark.parquet").collect()]
     left = [i for i, (n, hit, _) in zip(left, _brute_hits([docs[i].text for i in left], items), strict=True) if not (hit and 20 * hit >= n)]
     ref = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=bpe.load_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")), special_tokens={})
-    want = {i: ref.encode_ordinary(pii.sanitised(docs[i].text, pii.base_spans(docs[i].text))) for i in left}
+    terms = _brute_terms([docs[i].text for i in left])
+
+    def spans(text):
+        own = set(pii.entities_of(text, pii.base_spans(text))) if text else set()
+        return pii.all_spans(text, {w for e, w in terms if e in own})
+
+    want = {i: ref.encode_ordinary(pii.sanitised(docs[i].text, spans(docs[i].text))) if docs[i].text else [] for i in left}
     got = {r.doc_id: list(r.tokens) for r in corpus_pipeline.run(spark, small_dir).collect()}
-    assert set(got) == set(want)
-    assert sum(got[i] != want[i] for i in want) <= len(want) // 20  # those with a disclosing term as well
+    assert got == want
 
 
 def test_stages_keep_columns(spark, small_dir):
