@@ -1,36 +1,63 @@
 """The versioned store: records, sightings, scores and versions, and the nested documents over them.
 
 Append only. A record belongs to the version that brought it; a sighting of an old record in a new snapshot is a new row;
-scores are kept with the version that made them. Any older version is a filter, never a recomputation.
+scores are kept with the version that made them. Every import or refresh writes one new batch folder below the version's
+partition and touches no older one, so an older version is a pruned scan, never a recomputation, and a failed run leaves
+only folders that no store names. A version that ``publish_version`` has registered can be opened by other sessions.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
+from urllib.parse import quote
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from dupforge.operators.dedup import Regime, fingerprint
-from dupforge.scratch import stored
+from dupforge.scratch import exists, scratch_path
 
 
 @dataclass
 class Store:
-    """records: object_id, rec_hash, rec_no, first_version, first_snapshot, attributes. sightings: object_id, rec_hash,
-    snapshot_dt, version. scores: object_id, i, j, measure, version, score."""
+    """records: object_id, rec_hash, first_snapshot, attributes, rec_no, first_version. sightings: object_id, rec_hash,
+    snapshot_dt, version. scores: object_id, i, j, measure, version, score. root and batches say where they lie."""
 
-    records: DataFrame
-    sightings: DataFrame
+    records: DataFrame | None = None
+    sightings: DataFrame | None = None
     scores: DataFrame | None = None
     versions: list[dict] = field(default_factory=list)
+    root: str = ""
+    batches: dict[str, list[str]] = field(default_factory=dict)
 
     @property
     def version(self) -> int:
         return self.versions[-1]["version"] if self.versions else 0
 
 
+def _scan(spark: SparkSession, root: str, table: str, folders: list[str], schema: T.StructType | None = None) -> DataFrame:
+    """The named batches of a table; its partition columns come from the paths, so filters on them skip whole folders."""
+    reader = spark.read.option("basePath", f"{root}/{table}")
+    if schema is not None:
+        reader = reader.schema(T.StructType([*schema.fields, T.StructField("batch", T.StringType())]))
+    return reader.parquet(*(f"{root}/{table}/{f}" for f in folders)).drop("batch")
+
+
+def _append(store: Store, table: str, rows: DataFrame, **keys: int | str) -> Store:
+    """``rows`` as a new batch in the partition that ``keys`` name."""
+    if not store.root:
+        raise ValueError("a store as of a version or of some snapshots is for reading only")
+    folder = "/".join([*(f"{k}={quote(str(v), safe='')}" for k, v in keys.items()), f"batch={uuid.uuid4().hex[:12]}"])
+    rows.write.option("compression", "zstd").parquet(f"{store.root}/{table}/{folder}")
+    partition = [T.StructField(k, T.IntegerType() if isinstance(v, int) else T.StringType()) for k, v in keys.items()]
+    folders = [*store.batches.get(table, []), folder]
+    scan = _scan(rows.sparkSession, store.root, table, folders, T.StructType([*rows.schema.fields, *partition]))
+    return replace(store, batches=store.batches | {table: folders}, **{table: scan})
+
+
 def _hashed(rows: DataFrame, regime: Regime) -> DataFrame:
     return rows.withColumn("rec_hash", fingerprint(regime.attributes, regime.trim))
 
@@ -41,23 +68,26 @@ def _first(hashed: DataFrame, object_id: str, snapshot: str) -> DataFrame:
     return one.select(object_id, "rec_hash", F.col(f"f.{snapshot}").alias("first_snapshot"), *(F.col(f"f.{c}").alias(c) for c in rest))
 
 
-def import_snapshots(store: Store | None, rows: DataFrame, regime: Regime, version: int | None = None, object_id: str = "object_id", snapshot: str = "snapshot_dt") -> Store:
+def import_snapshots(store: Store | None, rows: DataFrame, regime: Regime, version: int | None = None, object_id: str = "object_id", snapshot: str = "snapshot_dt", root: str | None = None) -> Store:
     """A batch of one or more snapshots as the next version; several at once give what one after the other gives, but for
-    the ordinals within the version. Both tables are written anew, so a long series of imports has no long lineage. Only the batch is shuffled when the stored side is bucketed by object."""
-    version = version or (store.version + 1 if store else 1)
+    the ordinals within the version. Only new records and sightings are written; of the stored side only keys are read.
+    ``root`` is the folder of a new store (scratch space when not given)."""
+    spark = rows.sparkSession
+    old = store or Store(root=root or scratch_path(spark, "store"))
+    version = version or old.version + 1
+    out = replace(old, versions=[*old.versions, {"version": version, "trigger": "snapshots"}])
     hashed = _hashed(rows, regime)
-    fresh = _first(hashed, object_id, snapshot)
-    seen = hashed.select(object_id, "rec_hash", snapshot).distinct().withColumn("version", F.lit(version))
+    new = _first(hashed, object_id, snapshot)
+    seen = hashed.select(object_id, "rec_hash", snapshot).distinct()
     order = Window.partitionBy(object_id).orderBy("first_snapshot", "rec_hash")
-    if store is None:
-        records = fresh.withColumn("rec_no", F.row_number().over(order)).withColumn("first_version", F.lit(version))
-        return Store(stored(records, "records"), stored(seen, "sightings"), None, [{"version": version, "trigger": "snapshots"}])
-    new = fresh.join(store.records.select(object_id, "rec_hash"), [object_id, "rec_hash"], "left_anti")
-    last = store.records.groupBy(object_id).agg(F.max("rec_no").alias("_last"))
-    numbered = new.join(last, object_id, "left").withColumn("rec_no", F.row_number().over(order) + F.coalesce("_last", F.lit(0))).drop("_last")
-    records = store.records.unionByName(numbered.withColumn("first_version", F.lit(version)))
-    new_seen = seen.join(store.sightings.select(object_id, "rec_hash", snapshot), [object_id, "rec_hash", snapshot], "left_anti")
-    return Store(stored(records, "records"), stored(store.sightings.unionByName(new_seen), "sightings"), store.scores, [*store.versions, {"version": version, "trigger": "snapshots"}])
+    number = F.row_number().over(order)
+    if old.records is not None:
+        new = new.join(old.records.select(object_id, "rec_hash"), [object_id, "rec_hash"], "left_anti")
+        last = old.records.groupBy(object_id).agg(F.max("rec_no").alias("_last"))
+        new, number = new.join(last, object_id, "left"), number + F.coalesce("_last", F.lit(0))
+        seen = seen.join(old.sightings.select(object_id, "rec_hash", snapshot), [object_id, "rec_hash", snapshot], "left_anti")
+    out = _append(out, "records", new.withColumn("rec_no", number).drop("_last"), first_version=version)
+    return _append(out, "sightings", seen, version=version)
 
 
 def refresh_statistics(store: Store, measures: dict[str, Callable[[DataFrame], DataFrame]], new_only: bool = True, object_id: str = "object_id") -> Store:
@@ -65,12 +95,10 @@ def refresh_statistics(store: Store, measures: dict[str, Callable[[DataFrame], D
 
     With new_only, pairs of the version's new records; without, all pairs, as for a measure that is added later.
     """
-    made = None
     for name, f in measures.items():
-        s = f(store.records, store.version if new_only else None).select(object_id, "i", "j", F.lit(name).alias("measure"), F.lit(store.version).alias("version"), "score")
-        made = s if made is None else made.unionByName(s)
-    scores = made if store.scores is None else store.scores.unionByName(made)
-    return Store(store.records, store.sightings, scores, store.versions)
+        made = f(store.records, store.version if new_only else None).select(object_id, "i", "j", F.col("score").cast("double").alias("score"))
+        store = _append(store, "scores", made, measure=name, version=store.version)
+    return store
 
 
 def update(store: Store | None, regime: Regime, rows: DataFrame | None = None, measures: dict | None = None, **how) -> Store:
@@ -79,13 +107,14 @@ def update(store: Store | None, regime: Regime, rows: DataFrame | None = None, m
         store = import_snapshots(store, rows, regime, **how)
         return refresh_statistics(store, measures) if measures else store
     versions = [*store.versions, {"version": store.version + 1, "trigger": "statistics"}]
-    return refresh_statistics(Store(store.records, store.sightings, store.scores, versions), measures, new_only=False)
+    return refresh_statistics(replace(store, versions=versions), measures, new_only=False)
 
 
 def as_of_version(store: Store, version: int) -> Store:
-    """The store as it was when ``version`` was published: filters only."""
+    """The store as it was when ``version`` was published: filters on partitions only. It is for reading, not for imports."""
     scores = store.scores.where(F.col("version") <= version) if store.scores is not None else None
-    return Store(store.records.where(F.col("first_version") <= version), store.sightings.where(F.col("version") <= version), scores, [v for v in store.versions if v["version"] <= version])
+    known = [v for v in store.versions if v["version"] <= version]
+    return Store(store.records.where(F.col("first_version") <= version), store.sightings.where(F.col("version") <= version), scores, known)
 
 
 def restrict_snapshots(store: Store, dates: list | None = None, low=None, high=None, object_id: str = "object_id", snapshot: str = "snapshot_dt") -> Store:
@@ -158,18 +187,34 @@ def explode_docs(docs: DataFrame, families: list[str], object_id: str = "object_
     return rows.select(object_id, "r.rec_no", "r.rec_hash", "r.first_version", "r.first_snapshot", "r.snapshots", *(f"r.{f}.*" for f in families))
 
 
-def write_store(store: Store, spark: SparkSession, prefix: str, buckets: int = 64, object_id: str = "object_id") -> None:
-    """Records and sightings as tables bucketed and sorted by object, so later joins by object need no shuffle; the
-    version list is written last, so a version exists only when all of it does."""
-    for name in ("records", "sightings"):
-        getattr(store, name).write.mode("overwrite").bucketBy(buckets, object_id).sortBy(object_id).saveAsTable(f"{prefix}_{name}")
-    if store.scores is not None:
-        store.scores.write.mode("overwrite").partitionBy("measure", "version").parquet(_table_path(spark, f"{prefix}_scores"))
-    spark.createDataFrame([(v["version"], v["trigger"]) for v in store.versions], "version int, trigger string").write.mode("overwrite").saveAsTable(f"{prefix}_versions")
-
-
-def _table_path(spark: SparkSession, name: str) -> str:
-    return f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/{name}"
+def publish_version(store: Store, spark: SparkSession) -> int:
+    """Registers the store's newest version: the batches that make it up, as one file that appears with one rename after
+    all of them are complete. Published versions are never changed; there is one writer at a time."""
+    known = f"{store.root}/published"
+    if exists(spark, known) and not spark.read.parquet(known).where(F.col("number") >= store.version).isEmpty():
+        raise ValueError(f"version {store.version} or a later one is already published")
+    folders = [(store.version, None, None, t, f) for t, fs in store.batches.items() for f in fs]
+    triggers = [(store.version, v, t, None, None) for v, t in sorted({(v["version"], v["trigger"]) for v in store.versions})]
+    lines = spark.createDataFrame([*triggers, *folders], "number int, version int, trigger string, table string, folder string")
+    lines.coalesce(1).write.mode("append").parquet(known)
+    return store.version
+
+
+def open_store(spark: SparkSession, root: str, version: int | None = None) -> Store:
+    """The newest published version, or the newest that isn't later than ``version``. The register has a line per batch."""
+    register = spark.read.parquet(f"{root}/published")
+    if version is not None:
+        register = register.where(F.col("number") <= version)
+    newest = register.agg(F.max("number")).first()[0]
+    if newest is None:
+        raise ValueError("no such version is published")
+    lines = register.where(F.col("number") == newest).collect()
+    batches: dict[str, list[str]] = {}
+    for line in lines:
+        if line["table"]:
+            batches.setdefault(line["table"], []).append(line["folder"])
+    versions = sorted(({"version": r["version"], "trigger": r["trigger"]} for r in lines if r["trigger"]), key=lambda v: v["version"])
+    return Store(**{t: _scan(spark, root, t, f) for t, f in batches.items()}, versions=versions, root=root, batches=batches)
 
 
 def exists_in(c: Column, test: Callable[[Column], Column]) -> Column:

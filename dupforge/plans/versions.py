@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from dupforge.operators import scores as P
 from dupforge.operators import store as V
 from dupforge.plans.base import PERSON, PREC, REG, REGIMES, add, query, sql_hash, sql_missing
+from dupforge.scratch import stored
 from dupforge.sources import register as R
 
 LATE = R.LATE_SNAPSHOT
@@ -18,10 +19,10 @@ def _rows(spark, sf_dir):
     return R.form_register(spark, sf_dir).select("object_id", "snapshot_dt", *PERSON, "age")
 
 
-def build(spark, sf_dir, sequential: bool = False) -> V.Store:
-    """Three versions: early snapshots, late ones, and one that is published late."""
-    rows, store = _rows(spark, sf_dir), None
-    for version, (low, high) in enumerate(BATCHES, 1):
+def build(spark, sf_dir, sequential: bool = False, until: int = len(BATCHES), store: V.Store | None = None) -> V.Store:
+    """Three versions: early snapshots, late ones, and one that is published late. ``store`` is carried on where given."""
+    rows, done = stored(_rows(spark, sf_dir), "rows"), store.version if store else 0
+    for version, (low, high) in list(enumerate(BATCHES, 1))[done:until]:
         dates = [d for d in R.SNAPSHOTS if low <= d <= high and (d != LATE or low == LATE)]
         if sequential:
             for part in (dates[: len(dates) // 2], dates[len(dates) // 2 :]):
@@ -77,6 +78,15 @@ def check_monotone(spark, sf_dir):
     return V.check_monotone(store, 1).select("object_id").union(V.check_monotone(store, 2).select("object_id"))
 
 
+@query("q_publish_version", f"{STORE} SELECT {_KEYS} FROM numbered WHERE first_version <= 2")
+def publish_version(spark, sf_dir):
+    """Versions 2 and 3 published one after the other; version 2 is opened from what was published."""
+    store = build(spark, sf_dir, until=2)
+    V.publish_version(store, spark)
+    V.publish_version(build(spark, sf_dir, store=store), spark)
+    return _keys(V.open_store(spark, store.root, 2))
+
+
 @query("q_version_diff", f"{STORE}, a AS (SELECT object_id, count(*) AS n FROM numbered WHERE first_version <= 1 GROUP BY 1), b AS (SELECT object_id, count(*) AS n FROM numbered WHERE first_version <= 3 GROUP BY 1) SELECT object_id, coalesce(a.n, 0)::BIGINT AS old_size, coalesce(b.n, 0)::BIGINT AS new_size FROM a FULL JOIN b USING (object_id)")
 def version_diff(spark, sf_dir):
     """Cluster sizes of two versions side by side (full outer join)."""
@@ -96,7 +106,7 @@ def _exact_name_score(records, version):
 
 def scored(spark, sf_dir) -> V.Store:
     """Scores of new pairs with every version, and a version 4 of the statistics alone."""
-    rows, store = _rows(spark, sf_dir), None
+    rows, store = stored(_rows(spark, sf_dir), "rows"), None
     for low, high in BATCHES:
         dates = [d for d in R.SNAPSHOTS if low <= d <= high and (d != LATE or low == LATE)]
         store = V.update(store, REGIMES["person"], rows.where(F.col("snapshot_dt").isin(*dates)), {"names": _exact_name_score})

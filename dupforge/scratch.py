@@ -35,6 +35,11 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def exists(spark: SparkSession, path: str) -> bool:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(where)
+
+
 def release(spark: SparkSession) -> None:
     """Deletes every scratch table of this application; results that read them can't be read afterwards."""
     jvm, root = spark.sparkContext._jvm, f"{shared_dir(spark)}/dupforge-{spark.sparkContext.applicationId}"

@@ -104,6 +104,42 @@ def test_parallel_import_equals_sequential(spark, small_dir):
     assert V.explode_docs(docs, ["person"]).count() == whole.records.count()
 
 
+def _score(records, version):
+    rows = records.where(F.col("first_version") == version) if version else records
+    return rows.select("object_id", F.col("rec_no").alias("i"), F.lit(0).alias("j"), F.lit(0.5).alias("score"))
+
+
+def test_published_versions(spark, small_dir, tmp_path):
+    """Imports only add files, published versions open as they were, unpublished work isn't seen, read-only views stay so."""
+    rows = base.reg(spark, small_dir).select("object_id", "snapshot_dt", *base.PERSON, "age").where("object_id <= 30")
+    regime, root = base.REGIMES["person"], f"file://{tmp_path}/store"
+    first = V.update(None, regime, rows.where(F.col("snapshot_dt").isin(*R.SNAPSHOTS[:3])), {"a measure/x": _score}, root=root)
+    assert V.publish_version(first, spark) == 1
+    before = {p: p.stat().st_mtime_ns for p in tmp_path.rglob("*.parquet")}
+    second = V.update(first, regime, rows.where(F.col("snapshot_dt").isin(*R.SNAPSHOTS[3:6])), {"a measure/x": _score})
+    assert all(p.stat().st_mtime_ns == t for p, t in before.items())
+    assert V.open_store(spark, root).version == 1
+    V.publish_version(second, spark)
+    for number, store in ((1, first), (2, second)):
+        opened = V.open_store(spark, root, number)
+        assert opened.versions == store.versions and opened.version == number
+        for table in ("records", "sightings", "scores"):
+            want, got = getattr(store, table), getattr(opened, table)
+            assert sorted(want.columns) == sorted(got.columns) and want.count() == got.count() > 0
+            assert want.exceptAll(got.select(want.columns)).isEmpty()
+    assert {r.measure for r in second.scores.select("measure").distinct().collect()} == {"a measure/x"}
+    old = V.as_of_version(second, 1).records
+    assert old.count() == first.records.count() and "PartitionFilters: [isnotnull(first_version" in old._jdf.queryExecution().toString()
+    for refused in (lambda: V.publish_version(first, spark), lambda: V.open_store(spark, root, 0), lambda: V.update(V.as_of_version(second, 1), regime, rows)):
+        try:
+            refused()
+        except ValueError:
+            continue
+        raise AssertionError("must be refused")
+    third = V.update(V.open_store(spark, root), regime, measures={"late": _score})
+    assert third.scores.where("measure = 'late' and version = 3").count() == second.records.count()
+
+
 def test_snapshot_files(spark, tmp_path):
     df = spark.createDataFrame([("1", " blank kept ", None), ("2", "é", "x")], "object_id string, v string, w string")
     paths = {f"{tmp_path}/a": "UTF-8", f"{tmp_path}/b": "UTF-16"}

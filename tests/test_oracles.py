@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 from dupforge.plans import registry
 
-CHECKED = "q_snapshot_novelty_year q_regime_statistics q_regime_statistics_reg q_cluster_sizes_all q_status_profile q_fill_rates q_plausibility_pairs q_plausibility_clusters q_entropy_weights q_heterogeneity_pairs q_singleton_profile q_pair_profile q_band_mid q_snm_candidates q_pairs_completeness q_as_of_version q_insert_map q_similarity_as_of q_split_unsound q_stream_novelty q_stream_tumbling q_rollup_year q_scan_tsv_roundtrip q_customize".split()
+CHECKED = "q_snapshot_novelty_year q_regime_statistics q_regime_statistics_reg q_cluster_sizes_all q_status_profile q_fill_rates q_plausibility_pairs q_plausibility_clusters q_entropy_weights q_heterogeneity_pairs q_singleton_profile q_pair_profile q_band_mid q_snm_candidates q_pairs_completeness q_as_of_version q_publish_version q_insert_map q_similarity_as_of q_split_unsound q_stream_novelty q_stream_tumbling q_rollup_year q_scan_tsv_roundtrip q_customize".split()
 
 
 @pytest.fixture(scope="module")
