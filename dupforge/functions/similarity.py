@@ -189,10 +189,23 @@ def generalized_jaccard(sims: list[list[Column]], threshold: float | None = None
     return F.greatest(*scores) if len(scores) > 1 else scores[0]
 
 
+def min_hashes(grams: Column, n: int) -> Column:
+    """Array of n MinHash values of an array, one for each seed; null when the array is null."""
+    seeds = F.sequence(F.lit(0), F.lit(n - 1))
+    return F.when(grams.isNotNull(), F.transform(seeds, lambda s: F.array_min(F.transform(grams, lambda x: F.xxhash64(x, s)))))
+
+
 def ngrams(c: Column, n: int = 3, pad: bool = False) -> Column:
-    """Distinct n-grams; a shorter value is its own gram; padding marks both ends."""
+    """Distinct n-grams; a shorter value is its own gram; padding marks both ends.
+
+    The value is cut into characters once: a substring counts characters from the start, which is quadratic in long values.
+    """
     v = F.concat(F.lit("#" * (n - 1)), c, F.lit("#" * (n - 1))) if pad else c
-    grams = F.transform(F.sequence(F.lit(1), F.length(v) - (n - 1)), lambda i: F.substring(v, i, n))
+
+    def of(chars: Column) -> Column:
+        return F.transform(F.sequence(F.lit(1), F.size(chars) - (n - 1)), lambda i: F.concat_ws("", F.slice(chars, i, n)))
+
+    grams = F.transform(F.array(F.split(v, "")), of)[0]
     return F.when(F.length(v) < n, F.array(v)).otherwise(F.array_distinct(grams))
 
 

@@ -8,7 +8,7 @@ from itertools import permutations, product
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from dupforge.functions.similarity import ngrams
+from dupforge.functions.similarity import min_hashes, ngrams
 from dupforge.functions.values import null_if_missing
 from dupforge.operators.scores import attribute_similarity
 from dupforge.scratch import stored
@@ -77,10 +77,10 @@ def block_by(df: DataFrame, key: Column, rid: str = "rid") -> DataFrame:
 
 
 def minhash_block(df: DataFrame, attributes: list[str], rid: str = "rid", rows: int = 2, bands: int = 8, n: int = 3) -> DataFrame:
-    """Pairs that share a band of MinHash values over the n-grams of the attributes."""
+    """Pairs that share a band of MinHash values over the n-grams of the attributes; without values, a record has no pairs."""
     text = F.upper(F.concat_ws(" ", *attributes))
-    grams = df.select(rid, ngrams(text, n).alias("g"))
-    mins = grams.select(rid, F.array(*(F.array_min(F.transform("g", lambda x, s=s: F.xxhash64(x, F.lit(s)))) for s in range(rows * bands))).alias("m"))
+    grams = df.select(rid, text.alias("_t")).where("_t <> ''").select(rid, ngrams(F.col("_t"), n).alias("g"))
+    mins = grams.select(rid, min_hashes(F.col("g"), rows * bands).alias("m"))
     keys = mins.select(rid, F.explode(F.array(*(F.xxhash64(F.lit(b), F.slice("m", b * rows + 1, rows)) for b in range(bands)))).alias("_k"))
     return block_by(keys, F.col("_k"), rid).distinct()
 

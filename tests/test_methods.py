@@ -1,13 +1,16 @@
 """Methods on small tables: detection, customisation, the store, files, plans."""
 
 from itertools import combinations
+from random import Random
 
 from pyspark.sql import functions as F
 
+from dupforge.functions.similarity import min_hashes
 from dupforge.operators import customize as C
 from dupforge.operators import dedup as D
 from dupforge.operators import detect as E
 from dupforge.operators import scores as P
+from dupforge.operators import silver
 from dupforge.operators import store as V
 from dupforge.plans import base
 from dupforge.sources import register as R
@@ -151,6 +154,29 @@ def test_snapshot_files(spark, tmp_path):
     assert same.columns == ["object_id", "new"] and unknown == ["v", "w"]
 
 
+def test_min_hashes_agree_as_often_as_sets_do(spark):
+    """Every seed orders the elements anew: the share of equal values is near the Jaccard similarity, 1/3 here."""
+    sets = spark.createDataFrame([(list(range(0, 40)), list(range(20, 60)))], "a array<int>, b array<int>")
+    a, b = sets.select(min_hashes(F.col("a"), 600), min_hashes(F.col("b"), 600)).first()
+    assert abs(sum(x == y for x, y in zip(a, b)) / 600 - 1 / 3) < 0.08 and len(set(a)) == 600
+
+
+def test_document_clusters_lose_no_link(spark):
+    """Components equal those of all pairs, also where the smallest member of a bucket is unlike the others."""
+    random = Random(5)
+    texts = [" ".join(sorted(random.sample("abcdefghijklmnopq", 8))) for _ in range(60)] + ["a b c d e f g h"] * 2 + ["", None]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in enumerate(texts)], "doc_id bigint, text string, lang string, source string, n_chars int")
+    got = silver.near_copy_clusters(docs, shingle=1, threshold=0.6, rows=1, bands=60, block=4)
+    label = list(range(len(texts)))
+    for _ in label:
+        for a, b in combinations(range(len(texts)), 2):
+            x, y = (set((texts[i] or "").split()) for i in (a, b))
+            if (texts[a] or "") == (texts[b] or "") or (x and y and len(x & y) / len(x | y) >= 0.6):
+                label[a] = label[b] = min(label[a], label[b])
+    assert {r.doc_id: r.object_id for r in got.collect()} == dict(enumerate(label))
+    assert 3 < len(set(label)) < 50
+
+
 def _plan(df):
     return df._jdf.queryExecution().executedPlan().toString()
 

@@ -97,6 +97,15 @@ def test_error_types(spark, kind, yes, no):
     assert [r[0] for r in df.select(I.PAIR_TYPES[kind](F.col("a"), F.col("b"))).collect()] == [True, False, False]
 
 
+def test_ngrams_of_any_characters(spark):
+    texts = ["", "a", "ab", "abc", "abcabcab", "né ☃️ 😀😀x", "ß\n\t  . *", "x" * 300_000, None]
+    df = spark.createDataFrame([(t,) for t in texts], "t string")
+    for pad in (False, True):
+        for r in df.select("t", S.ngrams(F.col("t"), 3, pad).alias("g")).collect():
+            v = None if r.t is None else f"##{r.t}##" if pad else r.t
+            assert r.g == (None if v is None else list(dict.fromkeys(v[i : i + 3] for i in range(len(v) - 2))) or [v])
+
+
 def test_error_types_of_two_attributes(spark):
     rows = [("ANN", "LEE", "LEE", "ANN"), ("ANN LEE", None, "ANN", "LEE"), ("ANN LEE", "KAY", "ANN", "LEE KAY"), ("ANN", "LEE", "ANN", "LEE")]
     df = spark.createDataFrame(rows, "ax string, ay string, bx string, by string")
