@@ -1,6 +1,7 @@
 import random
 
 import numpy as np
+from pyspark.sql import functions as F
 
 from dupforge.functions import batches as B
 from dupforge.functions import similarity as S
@@ -39,3 +40,12 @@ def test_scores_within_blocks_equal_scores_of_the_pairs(spark):
         assert len(got) == len(want) and {(r.rid_a, r.rid_b): round(r.sim, 9) for r in got} == want
         assert {(r.rid_a, r.rid_b) for r in got if r.hit} == gold & set(want)
     assert E.n_gold(df).first().gold == len(gold)
+
+
+def test_trigram_measure_equals_the_native_one(spark):
+    xs, ys = _values("aA1\U0001f600 x", 20, 200)
+    df = spark.createDataFrame(list(zip([*xs, None], [*ys, "a"], strict=True)), "a string, b string")
+    a, b = F.col("a"), F.col("b")
+    plan = df.select(S.MEASURES["jaccard3"][1](a, b).alias("s"))
+    assert [r.s for r in plan.collect()] == [r.s for r in df.select(S.jaccard_ngram(a, b).alias("s")).collect()]
+    assert "ArrowEvalPython" in plan._jdf.queryExecution().optimizedPlan().toString()
