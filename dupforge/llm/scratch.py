@@ -35,6 +35,17 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def tasks(df: DataFrame, mb: int = 8) -> int:
+    """Tasks that the tables below ``df`` need, ``mb`` MB of their bytes each, but two for each core at least.
+
+    A session may ask for many more shuffle partitions than its data fill, and every task that writes leaves a file and, in a local folder,
+    starts processes that set its permissions. ``coalesce`` to this number only ever lowers it; a table of unknown size counts as huge.
+    """
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    size = sum(int(leaves.apply(i).stats().sizeInBytes()) for i in range(leaves.size()))
+    return min(max(-(-size // (mb << 20)), 2 * df.sparkSession.sparkContext.defaultParallelism), (1 << 31) - 1)
+
+
 def release(spark: SparkSession) -> None:
     """Deletes every scratch table of this application; results that read them can't be read afterwards."""
     jvm, root = spark.sparkContext._jvm, f"{shared_dir(spark)}/dupforge-{spark.sparkContext.applicationId}"

@@ -46,3 +46,23 @@ def test_frequent_terms_are_not_dealt(spark, monkeypatch):
     got = {(r.entity, r.term) for r in pii.disclosing_terms(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert ("email:ann@x.org", "falcon") in got and not any(t == "common" for _, t in got)
     assert {r.term for r in seen["term-rows"].select("term").distinct().collect()} == {"falcon"}
+
+
+def test_scratch_tables_have_files_for_their_bytes_not_for_the_partitions_asked_for(spark, monkeypatch, tmp_path):
+    seen = {}
+    _watched(monkeypatch, seen)
+    rows = [(i, f"Write to ann@x{i % 9}.org about zebra{i % 9} item{i % 200} {' '.join(f'w{i * k % 331}' for k in range(20))}") for i in range(400)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(path := str(tmp_path / "documents.parquet"))
+    docs = spark.read.parquet(path)
+    want = {tuple(r) for r in pii.find_personal_data(docs).collect()}
+    asked = {"spark.sql.shuffle.partitions": "60", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in asked}
+    seen.clear()
+    for k, v in asked.items():
+        spark.conf.set(k, v)
+    try:
+        assert {tuple(r) for r in pii.find_personal_data(docs).collect()} == want and any("term:" in r[-1] for r in want)
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert len(seen) == 7 and max(len(t.inputFiles()) for t in seen.values()) <= 2 * spark.sparkContext.defaultParallelism
