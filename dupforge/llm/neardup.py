@@ -10,10 +10,11 @@ of 4 MinHash values, and 128 one-bit MinHash values. From there on only these na
    that its similarity reaches the threshold falls below ``miss``;
 4. survivors are verified exactly on the full shingle sets of the texts;
 5. buckets whose members are still in different components go on until no link that would join two components can be
-   missing: small ones propose all pairs across components (a bounded number per member); large ones form families
-   that are cut into blocks, and each pair of blocks takes the same test and then the count of common shingles inside one
-   task, which returns only links that join components; these are confirmed on the full sets as all others. A family of
-   any size thus makes no more rows than its members times its blocks.
+   missing: small ones propose all pairs across components (a bounded number per member); large ones are tested whole on
+   sizes and signature bits, and documents that this can't tell apart form families, which only grow with groups of like
+   documents. Families are cut into blocks, and each pair of blocks takes the same test and then the count of common
+   shingles inside one task, which returns only links that join components; these are confirmed on the full sets as all
+   others. A family of any size thus makes no more rows than its members times its blocks.
 """
 
 from __future__ import annotations
@@ -22,6 +23,7 @@ import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 from fractions import Fraction
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -102,6 +104,7 @@ def multipliers(n: int) -> np.ndarray:
     return np.random.default_rng(20_231).integers(1 << 62, 1 << 63, n, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
+@cache
 def least_matches(spec: NearDupSpec) -> list[tuple[int, int]]:
     """(bits seen, fewest equal bits to go on) after each batch.
 
@@ -257,6 +260,44 @@ def _joining(group: pa.Table, bits: list[str], spec: NearDupSpec) -> pa.Table:
     return pa.table(cols, ["x", "xt", "y", "yt"])
 
 
+def _kin(group: pa.Table, bits: list[str], spec: NearDupSpec) -> pa.Table:
+    """(a, b): as few links as hold together the documents of a bucket, or of two blocks of it, that the test can't tell apart."""
+    group = group.sort_by("bucket")
+    ids, roots, n, own, i, j, bucket = (group.column(c).to_numpy() for c in ("id", "root", "n", "own", "i", "j", "bucket"))
+    words = np.stack([group.column(c).to_numpy().view(np.uint64) for c in bits])
+    out, ends = [], np.r_[np.flatnonzero(np.diff(bucket)) + 1, len(bucket)]
+    for lo, hi in zip(np.r_[0, ends[:-1]].tolist(), ends.tolist(), strict=True):
+        here = slice(lo, hi)
+        left, right = (np.flatnonzero(own[here] == side[lo]) for side in (i, j))
+        x, y = _possible(n[here], words[:, here], roots[here], left, right, spec)
+        top, now = None, np.arange(hi - lo)
+        while len(x) and not np.array_equal(top, now):
+            top = now.copy()
+            low = np.minimum(now[x], now[y])
+            np.minimum.at(now, x, low)
+            np.minimum.at(now, y, low)
+            now = now[now]
+        rest = np.flatnonzero(now != np.arange(hi - lo))
+        out.append(np.stack([ids[here][now[rest]], ids[here][rest]]))
+    a, b = np.concatenate(out, axis=1)
+    return pa.table({"a": a, "b": b})
+
+
+def _families(large: DataFrame, sketch: DataFrame, spec: NearDupSpec) -> DataFrame:
+    """(node, root): documents of large open buckets (bucket, rep, root, size) that pairs within a bucket hold together, if sizes and
+    signature bits leave them; others meet nobody.
+
+    Buckets alone would hold unlike documents together, more of them the larger the input. Only narrow rows meet here: whole
+    buckets are dealt in groups, larger ones are cut into blocks that meet in pairs.
+    """
+    bits, wide = [f"s{j}" for j in range(spec.rows * spec.bands // 64)], 4 * spec.block
+    rows = large.join(sketch, "rep").select("bucket", F.col("rep.doc_id").alias("id"), "root", "n", *bits, F.ceil(F.col("size") / wide).cast("int").alias("blocks"), F.pmod(F.xxhash64("rep"), F.ceil(F.col("size") / wide)).cast("int").alias("own"))
+    met = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    groups = 4 * int(large.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = met.select("bucket", "id", "root", "n", *bits, "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.when(F.col("blocks") > 1, F.col("bucket")).otherwise(F.pmod("bucket", F.lit(groups))).alias("deal"))
+    return connected_components(dealt.groupBy("deal", "i", "j").applyInArrow(lambda group: _kin(group, bits, spec), "a bigint, b bigint"))
+
+
 def _block_links(rows: DataFrame, spec: NearDupSpec) -> DataFrame:
     """(family, rep, root, n, signature bits, text) -> pairs (a, b) whose links join roots."""
     k, bits = spec.shingle, [f"s{j}" for j in range(spec.rows * spec.bands // 64)]
@@ -329,8 +370,7 @@ def near_duplicates(docs: DataFrame, spec: NearDupSpec = NearDupSpec()) -> DataF
         across = small.alias("x").join(small.alias("y"), F.expr("x.bucket = y.bucket and x.root < y.root"))
         more = verified(across.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct())
         if not large.isEmpty():
-            hub = large.groupBy("bucket").agg(F.min("rep.doc_id").alias("a"))
-            family = connected_components(large.join(hub, "bucket").select("a", F.col("rep.doc_id").alias("b")))
+            family = _families(large, sketch, spec)
             kin = large.select("rep", "root").distinct().join(family.select(F.col("node").alias("doc_id"), F.col("root").alias("family")), F.expr("rep.doc_id = doc_id")).drop("doc_id")
             found = stored(_block_links(kin.join(sketch, "rep").join(texts, "rep"), spec).distinct(), "found")
             more = more.union(verified(found, tested=True))
